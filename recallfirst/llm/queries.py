@@ -2,14 +2,19 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, line_dedup, sharding
+from . import exact_dedup, line_dedup, packing, pieces, quality_classifier, quality_rules, sharding, token_counts
 
 
 def queries() -> dict:
     return {
         "op1_line_dedup": line_dedup.op1_line_dedup,
         "op2_exact_dedup": exact_dedup.op2_exact_dedup,
+        "op3_quality_rules": quality_rules.op3_quality_rules,
         "op6_sharding": sharding.op6_sharding,
+        "op7_sentencepiece": pieces.op7_sentencepiece,
+        "op8_packing": packing.op8_packing,
+        "op9_quality_classifier": quality_classifier.op9_quality_classifier,
+        "op10_token_counts": token_counts.op10_token_counts,
     }
 
 
