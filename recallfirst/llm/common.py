@@ -1,27 +1,17 @@
-"""What the corpus operators share: table access, byte-class text expressions and scratch tables.
-
-Scratch tables go to the folder the cluster names in ``spark.checkpoint.dir`` (seen by the driver and by every
-executor), so a lost executor never takes an intermediate result with it. Only when that setting is absent, as in
-tests, a folder of this process is used.
-"""
+"""What the corpus operators share: table access and byte-class text expressions."""
 
 from __future__ import annotations
 
-import atexit
-import shutil
-import tempfile
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from recallfirst.plans.scratch import keep_table, release  # noqa: F401
+from recallfirst.plans.scratch import shuffle_partitions as partitions  # noqa: F401
+
 #: The six white-space bytes of ``[\\x20\\x09-\\x0D]``.
 WHITE = " \t\n\x0b\x0c\r"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
-_own_dir: list[str] = []
-
-
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
@@ -30,30 +20,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The cluster's shared folder; a temporary one of this process where none is configured."""
-    found = spark.conf.get("spark.checkpoint.dir", None)
-    if found:
-        return found.rstrip("/")
-    if not _own_dir:
-        _own_dir.append(tempfile.mkdtemp(prefix="scratch-"))
-        atexit.register(shutil.rmtree, _own_dir[0], True)
-    return "file://" + _own_dir[0]
-
-
-def keep_table(df: DataFrame, label: str) -> DataFrame:
-    """Write ``df`` once to the shared folder and read it back: cuts lineage, gives exact sizes to the planner, and
-    makes later joins see plain exchanges that adaptive execution may split when one key is hot."""
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def partitions(spark: SparkSession) -> int:
-    return int(spark.conf.get("spark.sql.shuffle.partitions"))
-
-
 def ascii_lower(text: Column) -> Column:
     """Lower-case A-Z alone. Pure ASCII values take the fast built-in, others a character map."""
     return F.when(F.length(text) == F.octet_length(text), F.lower(text)).otherwise(F.translate(text, UPPER, LOWER))
