@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, line_dedup, ngram_join, packing, pieces, quality_classifier, quality_rules, sharding, token_counts
+from . import exact_dedup, line_dedup, ngram_join, packing, pieces, quality_classifier, quality_rules, sharding, suffix_dedup, token_counts
 
 
 def queries() -> dict:
@@ -10,6 +10,7 @@ def queries() -> dict:
         "op1_line_dedup": line_dedup.op1_line_dedup,
         "op2_exact_dedup": exact_dedup.op2_exact_dedup,
         "op3_quality_rules": quality_rules.op3_quality_rules,
+        "op4_suffix_dedup": suffix_dedup.op4_suffix_dedup,
         "op5_ngram_join": ngram_join.op5_ngram_join,
         "op6_sharding": sharding.op6_sharding,
         "op7_sentencepiece": pieces.op7_sentencepiece,
