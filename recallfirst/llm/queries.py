@@ -5,8 +5,15 @@ from __future__ import annotations
 from . import exact_dedup, line_dedup, ngram_join, packing, pieces, quality_classifier, quality_rules, sharding, suffix_dedup, token_counts
 
 
+def _pipeline(spark, sf_dir):
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries() -> dict:
     return {
+        "pipeline": _pipeline,
         "op1_line_dedup": line_dedup.op1_line_dedup,
         "op2_exact_dedup": exact_dedup.op2_exact_dedup,
         "op3_quality_rules": quality_rules.op3_quality_rules,

@@ -20,10 +20,12 @@ from __future__ import annotations
 import hashlib
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import StringType
 
 from .common import keep_table, partitions, release
 from .shingles import _BASE, _mix, _powers
@@ -238,6 +240,37 @@ def remove_repeats(docs: DataFrame, length: int = 200, block_limit: int = 20_000
     return rows.select("doc_id", "tag", "text", "cuts").mapInArrow(_cut_texts, "doc_id long, tag int, n_bytes long, n_removed long, n_spans long, kept binary")
 
 
+@F.pandas_udf(StringType())
+def _without(text: pd.Series, a: pd.Series, b: pd.Series) -> pd.Series:
+    def one(t, starts, ends):
+        if t is None or starts is None:
+            return None
+        raw, kept, at = t.encode(), [], 0
+        for x, y in zip(starts, ends, strict=True):
+            if x > at:
+                kept.append(raw[at:x])
+            at = max(at, y)
+        return b"".join([*kept, raw[at:]]).decode("utf-8", "ignore")
+
+    return pd.Series([one(*r) for r in zip(text, a, b, strict=True)], dtype=object)
+
+
+def cut_repeats(docs: DataFrame, length: int = 200) -> DataFrame:
+    """``docs`` with the repeated bytes of every text removed; all columns as they were, ``n_chars`` recounted.
+
+    A cut inside a character leaves no half of it behind. Where ids repeat, the text's tag tells rows apart."""
+    cuts = repeated_stretches(docs, length).groupBy(F.col("doc_id").alias("_c_id"), F.col("tag").alias("_c_tag"))
+    cuts = cuts.agg(F.collect_set(F.struct("a", "b")).alias("_cuts"))
+    tag = F.hash(F.coalesce("text", F.lit("")))
+    rows = docs.join(cuts, F.col("doc_id").cast("long").eqNullSafe(F.col("_c_id")) & (tag == F.col("_c_tag")), "left")
+    ordered = F.array_sort("_cuts")
+    cut = _without(F.col("text"), F.transform(ordered, lambda c: c["a"]), F.transform(ordered, lambda c: c["b"]))
+    rows = rows.withColumn("text", F.when(F.col("_cuts").isNull(), F.col("text")).otherwise(cut))
+    if "n_chars" in docs.columns:
+        rows = rows.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
+    return rows.select(*docs.columns)
+
+
 def op4_suffix_dedup(spark, sf_dir):
     from .common import documents
 
