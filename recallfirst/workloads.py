@@ -229,7 +229,8 @@ def score_query(name, kind, strategy, params, runs=1):
     def f(spark, sf_dir):
         gold = T.profile_gold(spark, sf_dir, name)
         shape = metrics.profile(gold).first()
-        log = played(spark, sf_dir, name, kind, strategy, params, runs)
+        # scores look at the first t_recall questions; three times as many show whether full recall is near
+        log = played(spark, sf_dir, name, kind, strategy, params, runs, stop=Stop(max_questions=3 * shape["t_recall"], at_recall=True))
         curve, ideal = keep_table(metrics.recall_curve(log), "curve"), metrics.ideal_curve(gold)
         counts = metrics.question_counts(curve, shape["matches"])
         score = metrics.score(curve, ideal, shape["t_recall"])
@@ -248,9 +249,10 @@ for _label, _inner, _p in (("likelihood", "likelihood_first", {"window": 1}), ("
 
     def _alr(spark, sf_dir, inner=_inner, p=_p):
         gold = T.profile_gold(spark, sf_dir, "skew")
-        matches = metrics.profile(gold).first()["matches"]
-        batched = played(spark, sf_dir, "skew", "mild", "batched", {"inner": inner, **p})
-        single = played(spark, sf_dir, "skew", "mild", inner, {} if inner == "likelihood_first" else p)
+        shape = metrics.profile(gold).first()
+        matches, stop = shape["matches"], Stop(max_questions=3 * shape["t_recall"], at_recall=True)
+        batched = played(spark, sf_dir, "skew", "mild", "batched", {"inner": inner, **p}, stop=stop)
+        single = played(spark, sf_dir, "skew", "mild", inner, {} if inner == "likelihood_first" else p, stop=stop)
         out = metrics.average_loss(batched, single, matches)
         return out.select("run", F.round("alr", 6).alias("alr"), "rounds")
 
@@ -455,7 +457,7 @@ def calibrate_exhaustive_parts(spark, sf_dir):
     return calibration.calibrate(sims, calibration.buckets(sims, 500))
 
 
-@query("calibrate_sampled_parts", f"WITH {SIM_SQL}, k AS (SELECT bucket, label, {C.pair_hash_sql('u', 'v', 3)} * 1000000 < 200000 * 2147483647 AND bucket < 6 AS asked FROM sim JOIN cut_ USING (sim_ppm)) SELECT bucket, count(*) AS n_pairs, count(*) FILTER (WHERE asked) AS n_asked, count(*) FILTER (WHERE asked AND label) AS n_yes, CASE WHEN count(*) FILTER (WHERE asked) > 0 THEN count(*) FILTER (WHERE asked AND label) * 1000000 // count(*) FILTER (WHERE asked) ELSE 0 END AS ppm FROM k GROUP BY bucket")
+@query("calibrate_sampled_parts", f"WITH {SIM_SQL}, kk AS (SELECT bucket, label, {C.pair_hash_sql('u', 'v', 3)} * 1000000 < 200000 * 2147483647 AND bucket < 6 AS asked FROM sim JOIN cut_ USING (sim_ppm)) SELECT bucket, count(*) AS n_pairs, count(*) FILTER (WHERE asked) AS n_asked, count(*) FILTER (WHERE asked AND label) AS n_yes, CASE WHEN count(*) FILTER (WHERE asked) > 0 THEN count(*) FILTER (WHERE asked AND label) * 1000000 // count(*) FILTER (WHERE asked) ELSE 0 END AS ppm FROM kk GROUP BY bucket")
 def calibrate_sampled_parts(spark, sf_dir):
     sims = keep_table(labelled_sims(spark, sf_dir), "sims")
     return calibration.calibrate(sims, calibration.buckets(sims, 500), 200_000, 6, 3)
