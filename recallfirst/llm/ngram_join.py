@@ -3,9 +3,10 @@
 1. Shingle frequencies are counted over all documents into 2^20 hash buckets (a fixed-size table); their logarithm, then the hash, is the
    global order, rare shingles first.
 2. Documents of equal sets collapse to their least doc_id. Of each set only the first quarter in that order, plus one, can hold
-   the first shingle shared with a partner; these prefixes meet by shingle, and each posting list, cut where sizes
-   differ too much to link, names its least document as the block of all its members.
-3. Each document's set travels once to each of its blocks. A block's sets form a prefix tree; every set walks it once, shared
+   the first shingle shared with a partner; these prefixes meet by shingle; each posting list is cut where sizes differ
+   too much to link, drops documents whose remaining shingles cannot reach the overlap, and names its least document as their block.
+3. A block first sees one small count sketch per document (how many shingles fall in each of 512 cells), which bounds every overlap
+   from above; documents without a possible partner leave. The sets of the others travel to their blocks and form a prefix tree; every set walks it once, shared
    beginnings are counted once, and subtrees go when the shingles left on either side cannot reach the needed overlap.
    Pairs already connected are not compared, and a block emits at most one link per document.
 4. Links are contracted to components on the cluster.
@@ -89,25 +90,31 @@ def frequency_classes(docs: DataFrame, width: int) -> np.ndarray:
     return out.reshape(-1)
 
 
+def sketch(s: np.ndarray) -> bytes:
+    """How many set elements fall in each of 512 cells, at most 255."""
+    return np.minimum(np.bincount((s & np.uint64(511)).astype(np.int64), minlength=512), 255).astype(np.uint8).tobytes()
+
+
 def _sets(width: int, shared):
-    """(doc_id, n, d1, d2, prefix) of every document."""
+    """(doc_id, n, d1, d2, sketch, prefix) of every document."""
 
     def run(batches):
         store, classes = worker_store(), shared.value
         for big in batches:
             for b in slices(big, "text", SLICE_BYTES):
-                n, d1, d2, prefix = [], [], [], []
+                n, d1, d2, cells, prefix = [], [], [], [], []
                 for h in shingle_hashes(_texts(b), width, store):
                     s = ordered(h, classes)
                     d = np.frombuffer(hashlib.blake2b(s.tobytes(), digest_size=16).digest(), np.int64)
                     n.append(len(s))
                     d1.append(d[0])
                     d2.append(d[1])
+                    cells.append(sketch(s))
                     prefix.append(s[: prefix_size(len(s))].view(np.int64))
                 offsets = np.concatenate([[0], np.cumsum([len(p) for p in prefix])]).astype(np.int32)
                 flat = np.concatenate(prefix) if prefix else np.zeros(0, np.int64)
-                arrays = [b.column("doc_id"), pa.array(n, pa.int64()), pa.array(d1, pa.int64()), pa.array(d2, pa.int64()), pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat))]
-                yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "n", "d1", "d2", "prefix"])
+                arrays = [b.column("doc_id"), pa.array(n, pa.int64()), pa.array(d1, pa.int64()), pa.array(d2, pa.int64()), pa.array(cells, pa.binary()), pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat))]
+                yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "n", "d1", "d2", "sketch", "prefix"])
 
     return run
 
@@ -145,7 +152,7 @@ def blocks(reps: DataFrame, block_limit: int) -> DataFrame:
     rows = reps.select(F.explode("prefix").alias("e"), "doc_id", "n")
     is_hot = F.shiftrightunsigned("e", 58) >= HOT_CLASS
     cold = rows.filter(~is_hot).repartition(partitions(reps.sparkSession), "e").mapInArrow(_lists, "hub long, doc long")
-    hot = keep_table(rows.filter(is_hot).distinct(), "near-hot")
+    hot = keep_table(rows.filter(is_hot).select("e", "doc_id").distinct(), "near-hot")
     heads = keep_table(hot.groupBy("e").agg(F.min("doc_id").alias("hub"), F.count("*").alias("k")).filter("k > 1").drop("k"), "near-heads")
     met = keep_table(cold.unionByName(hot.join(heads, "e").select("hub", F.col("doc_id").alias("doc"))).distinct(), "near-met")
     large = met.groupBy("hub").agg(F.count("*").alias("k")).filter(F.col("k") > block_limit)
@@ -158,6 +165,48 @@ def blocks(reps: DataFrame, block_limit: int) -> DataFrame:
     return rows.select("hub", cell.alias("cell"), side.alias("side"), "doc")
 
 
+def _possible(batches):
+    """Rows (hub, cell, side, doc) of a block that some partner of the block can link with by their sketches."""
+
+    def of(rows):
+        n = np.array([r[4] for r in rows], np.int64)
+        side = np.array([r[2] for r in rows])
+        cells = np.frombuffer(b"".join(r[5] for r in rows), np.uint8).reshape(len(rows), 512)
+        full = cells == 255
+        any_full = full.any()
+        stays = np.zeros(len(rows), bool)
+        for i in range(len(rows) - 1):
+            most = np.minimum(cells[i], cells[i + 1 :]).sum(1, dtype=np.int64)
+            if any_full:
+                most = np.where((full[i] & full[i + 1 :]).any(1), np.minimum(n[i], n[i + 1 :]), most)
+            a, b = n[i], n[i + 1 :]
+            ok = (7 * most >= 3 * (a + b)) & (4 * a >= 3 * b) & (4 * b >= 3 * a) & ((side[i] == 2) | (side[i] != side[i + 1 :]))
+            if ok.any():
+                stays[i] = True
+                stays[i + 1 :] |= ok
+        return [rows[i][:4] for i in np.flatnonzero(stays)]
+
+    def batch(out):
+        kinds = (pa.int64(), pa.int64(), pa.int32(), pa.int64())
+        return pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], k) for i, k in enumerate(kinds)], ["hub", "cell", "side", "doc"])
+
+    key, rows, out = None, [], []
+    for b in batches:
+        for r in zip(*(b.column(i).to_pylist() for i in range(6)), strict=True):
+            if r[:2] != key:
+                if len(rows) > 1:
+                    out += of(rows)
+                key, rows = r[:2], []
+                if len(out) > 10_000:
+                    yield batch(out)
+                    out = []
+            rows.append(r)
+    if len(rows) > 1:
+        out += of(rows)
+    if out:
+        yield batch(out)
+
+
 def _send_sets(width: int, shared):
     """(hub, cell, side, doc, set): a document's ordered set to each of its blocks."""
 
@@ -304,23 +353,26 @@ def near_duplicates(docs: DataFrame, width: int = 5, block_limit: int = 1500) ->
     spark = docs.sparkSession
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     shared = spark.sparkContext.broadcast(frequency_classes(texts, width))
-    sets = keep_table(texts.mapInArrow(_sets(width, shared), "doc_id long, n long, d1 long, d2 long, prefix array<long>"), "near-sets")
-    groups = sets.filter("n > 0").groupBy("n", "d1", "d2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("k"))
-    groups = keep_table(groups, "near-groups")
-    reps = sets.filter("n > 0").join(groups.select(F.col("rep").alias("doc_id")).filter("doc_id is not null").distinct(), "doc_id", "left_semi")
+    sets = keep_table(texts.mapInArrow(_sets(width, shared), "doc_id long, n long, d1 long, d2 long, sketch binary, prefix array<long>"), "near-sets")
+    groups = sets.filter("n > 0").groupBy("n", "d1", "d2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("k")).filter("k > 1")
+    groups = keep_table(groups.select(F.col("n").alias("g_n"), F.col("d1").alias("g1"), F.col("d2").alias("g2"), "rep"), "near-groups")
+    rows = sets.join(groups, (F.col("n") == F.col("g_n")) & (F.col("d1") == F.col("g1")) & (F.col("d2") == F.col("g2")), "left")
+    owners = keep_table(rows.select("doc_id", "n", F.coalesce("rep", "doc_id").alias("own")), "near-owners")
+    copies = keep_table(owners.filter("doc_id <> own").select("doc_id").distinct(), "near-copies")
+    reps = sets.filter("n > 0 and doc_id is not null").join(copies, "doc_id", "left_anti")
     met = keep_table(blocks(reps, block_limit), "near-blocks")
     release(spark)
+    known = met.join(reps.select("doc_id", F.col("n").cast("long").alias("n"), "sketch"), F.col("doc") == F.col("doc_id"))
+    known = known.select("hub", "cell", "side", "doc", "n", "sketch").repartition(partitions(spark), "hub", "cell").sortWithinPartitions("hub", "cell")
+    met = keep_table(known.mapInArrow(_possible, "hub long, cell long, side int, doc long").distinct(), "near-possible")
+    release(spark)
     places = met.groupBy("doc").agg(F.collect_list(F.struct("hub", "cell", "side")).alias("places"))  # at most a prefix of places a document
     sent = texts.join(places, F.col("doc_id") == F.col("doc")).select("doc_id", "text", "places").mapInArrow(_send_sets(width, shared), "hub long, cell long, side int, doc long, set binary")
     sent = sent.repartition(partitions(spark), "hub", "cell").sortWithinPartitions("hub", "cell")
     links = keep_table(sent.mapInArrow(_block_links, "u long, v long"), "near-links")
     release(spark)
     found = keep_table(connected(links), "near-components")
-    shared_sets = groups.filter("k > 1").select(F.col("n").alias("g_n"), F.col("d1").alias("g1"), F.col("d2").alias("g2"), "rep")
-    shared_sets = keep_table(shared_sets, "near-copies")
-    rows = sets.drop("prefix").join(shared_sets, (F.col("n") == F.col("g_n")) & (F.col("d1") == F.col("g1")) & (F.col("d2") == F.col("g2")), "left")
-    rows = rows.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("rep", "doc_id").alias("own"))
-    rows = rows.join(found, F.col("own") == F.col("node"), "left")
+    rows = owners.select("doc_id", F.col("n").alias("n_shingles"), "own").join(found, F.col("own") == F.col("node"), "left")
     return rows.select("doc_id", "n_shingles", F.coalesce("component", "own").alias("component_id"))
 
 
