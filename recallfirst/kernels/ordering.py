@@ -238,7 +238,9 @@ class Run:
         return [(int(c), int(b), int(s)) for c, b, s in zip(clusters, best, total, strict=True) if c != own and not self.barriers.has(own, int(c))]
 
     def by_sizes(self) -> None:
-        """Records by expected size; each is asked against processed clusters, most probable first, until a yes."""
+        """Records by expected size; each is asked against processed clusters, most probable first, until a yes.
+
+        With all pairs given nothing stays open; where candidate pairs are missing, what does is asked by probability."""
         order, size = self.node_order()
         processed = np.zeros(self.n, bool)
         for v in order.tolist():
@@ -249,6 +251,7 @@ class Run:
                 if self.answer(own, c, edge, self.size[own] * self.size[c] * self.p[edge], "node", (size[v], 0)):
                     break
             processed[v] = True
+        self.by_edges(1)
 
     def by_nodes_then_edges(self, window, tau, theta, guard: str = "before") -> None:
         """Among the ``window`` largest expected records take the one with the best gain against processed clusters, ask

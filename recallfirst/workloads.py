@@ -457,7 +457,7 @@ def calibrate_exhaustive_parts(spark, sf_dir):
     return calibration.calibrate(sims, calibration.buckets(sims, 500))
 
 
-@query("calibrate_sampled_parts", f"WITH {SIM_SQL}, kk AS (SELECT bucket, label, {C.pair_hash_sql('u', 'v', 3)} * 1000000 < 200000 * 2147483647 AND bucket < 6 AS asked FROM sim JOIN cut_ USING (sim_ppm)) SELECT bucket, count(*) AS n_pairs, count(*) FILTER (WHERE asked) AS n_asked, count(*) FILTER (WHERE asked AND label) AS n_yes, CASE WHEN count(*) FILTER (WHERE asked) > 0 THEN count(*) FILTER (WHERE asked AND label) * 1000000 // count(*) FILTER (WHERE asked) ELSE 0 END AS ppm FROM kk GROUP BY bucket")
+@query("calibrate_sampled_parts", f"WITH {SIM_SQL}, kk AS (SELECT bucket, label, {C.pair_hash_sql('u', 'v', 3)} * 1000000 < 429496729400000 AND bucket < 6 AS asked FROM sim JOIN cut_ USING (sim_ppm)) SELECT bucket, count(*) AS n_pairs, count(*) FILTER (WHERE asked) AS n_asked, count(*) FILTER (WHERE asked AND label) AS n_yes, CASE WHEN count(*) FILTER (WHERE asked) > 0 THEN count(*) FILTER (WHERE asked AND label) * 1000000 // count(*) FILTER (WHERE asked) ELSE 0 END AS ppm FROM kk GROUP BY bucket")
 def calibrate_sampled_parts(spark, sf_dir):
     sims = keep_table(labelled_sims(spark, sf_dir), "sims")
     return calibration.calibrate(sims, calibration.buckets(sims, 500), 200_000, 6, 3)
