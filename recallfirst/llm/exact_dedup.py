@@ -78,13 +78,13 @@ def exact_dedup(docs: DataFrame, max_buckets: int = 1 << 18, digests: bool = Fal
 def keep_first_copies(docs: DataFrame) -> DataFrame:
     """``docs`` without the rows that another row of equal text replaces; all columns as they were. Where doc_ids
     repeat, the length tells apart rows of one id."""
-    size = F.length(F.coalesce("text", F.lit("")))
+    size = F.length(F.coalesce(docs["text"], F.lit("")))
     rows = fingerprints(docs).select("doc_id", "chars", "sha")
     groups = keep_table(copy_groups(rows), "copies-groups").withColumnRenamed("sha", "group_sha")
     copies = rows.filter(F.col("sha").isNotNull()).join(groups, F.col("sha") == F.col("group_sha"))
     gone = copies.filter(~(F.col("doc_id").eqNullSafe(F.col("keep_id")) & (F.col("chars") == F.col("keep_chars"))))
     gone = keep_table(gone.select(F.col("doc_id").alias("gone_id"), F.col("chars").alias("gone_chars")).distinct(), "copies-gone")
-    return docs.join(gone, F.col("doc_id").eqNullSafe(F.col("gone_id")) & (size == F.col("gone_chars")), "left_anti")
+    return docs.join(gone, docs["doc_id"].eqNullSafe(gone["gone_id"]) & (size == gone["gone_chars"]), "left_anti")
 
 
 def op2_exact_dedup(spark, sf_dir):
