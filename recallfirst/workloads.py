@@ -522,3 +522,85 @@ query("stream_windows_sliding", SLIDE_SQL)(lambda s, d: A.collect_stream(A.windo
 query("stream_windows_session", "WITH g AS (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM (SELECT *, CASE WHEN ts >= lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL '30 minutes' THEN 1 ELSE 0 END AS new FROM events)) SELECT min(ts) AS start, max(ts) + INTERVAL '30 minutes' AS \"end\", user_id, count(*) AS n FROM g GROUP BY user_id, s")(lambda s, d: A.collect_stream(A.windows(A.source(s, d), "session"), "complete"))
 query("stream_recall_users", "SELECT user_id, count(*) AS size, count(*) * (count(*) - 1) // 2 AS found FROM events GROUP BY user_id")(lambda s, d: A.collect_stream(A.growing_entities(A.source(s, d)), "update"))
 query("stream_dedup_users", "SELECT count(DISTINCT event_id) AS n FROM events")(lambda s, d: A.collect_stream(A.without_duplicates(A.source(s, d), ["event_id"]), "append").agg(F.count("*").alias("n")))
+
+
+# --- SQL surface and exports ---------------------------------------------------------------------------------------------------------------
+
+query("sql_resolve_places", trace_sql("de+ ad- ce- ac+ df- af- bc+").replace("step, u, v, label", "step, a, b, label").replace("SELECT *", "SELECT step, label"))(lambda s, d: _resolved(s))
+
+
+def _resolved(spark) -> DataFrame:
+    from recallfirst.functions import surface
+
+    surface.register(spark, {"place_pairs": T.places(spark)})
+    return spark.sql("SELECT step, label FROM resolve(TABLE(place_pairs) WITH SINGLE PARTITION, 'size_ordered')")
+
+
+@query("sql_functions", "SELECT o_custkey, max(o_orderkey % 7 * (o_orderkey % 5) * 1000) AS benefit FROM orders GROUP BY o_custkey")
+def sql_functions(spark, sf_dir):
+    from recallfirst.functions import surface
+
+    surface.register(spark, {"orders_view": T.load(spark, sf_dir, "orders")})
+    return spark.sql("SELECT o_custkey, max(benefit_edge(o_orderkey % 7, o_orderkey % 5, 1000)) AS benefit FROM orders_view GROUP BY o_custkey")
+
+
+@query("udaf_clusters_user", "SELECT x.user_id AS user_id, count(*) + 1 - count(*) FILTER (WHERE x.event_type = y.event_type) AS clusters FROM (SELECT *, row_number() OVER (PARTITION BY user_id ORDER BY event_id) AS r FROM events) x JOIN (SELECT *, row_number() OVER (PARTITION BY user_id ORDER BY event_id) AS r FROM events) y ON x.user_id = y.user_id AND y.r = x.r + 1 GROUP BY x.user_id")
+def udaf_clusters_user(spark, sf_dir):
+    """Clusters per user when neighbouring events of one type match."""
+    from pyspark.sql.window import Window
+
+    from recallfirst.functions.surface import tcluster_count
+
+    w = Window.partitionBy("user_id").orderBy("event_id")
+    rows = T.load(spark, sf_dir, "events").select("user_id", F.col("event_id").alias("u"), F.lead("event_id").over(w).alias("v"), (F.col("event_type") == F.lead("event_type").over(w)).alias("label")).filter("v is not null")
+    return rows.groupBy("user_id").agg(tcluster_count("u", "v", "label").alias("clusters"))
+
+
+# --- analysis: adversarial orders, cluster pairs, growth ---------------------------------------------------------------------------------------
+
+
+def _pairs_frame(spark, rows) -> DataFrame:
+    return spark.createDataFrame(rows, "u long, v long, ppm long, entity_u long, entity_v long")
+
+
+@query("bad_case_likelihood", "SELECT 11 AS yes, 21 AS found")
+def bad_case_likelihood(spark, _):
+    """One entity of a third of the records, the rest in pairs whose probability is higher: yes-answers to full recall, matching pairs found."""
+    entity = [0] * 6 + [1 + i // 2 for i in range(12)]
+    rows = [(u, v, 900_000 if u >= 6 and entity[u] == entity[v] else 500_000 if entity[u] == entity[v] else 1000, entity[u], entity[v]) for u in range(18) for v in range(u + 1, 18)]
+    log = run_log(_pairs_frame(spark, rows), "likelihood_first", single=True, stop=Stop(at_recall=True))
+    return log.agg(F.count_if("label").cast("int").alias("yes"), F.sum("gain").cast("int").alias("found"))
+
+
+@query("excess_negatives_dense")
+def excess_negatives_dense(spark, sf_dir):
+    """No-answers beyond the needed one between the large entities, likelihood order."""
+    gold = T.profile_gold(spark, sf_dir, "dense")
+    log = played(spark, sf_dir, "dense", "mild", "likelihood_first", {}, stop=Stop(max_questions=5000, at_recall=True))
+    return metrics.excess_negatives(log, gold.withColumn("entity", F.col("entity").cast("long"))).filter("entity_u < 4 and entity_v < 4")
+
+
+for _label, _s, _p in (("edge_n", "benefit_edge", {"window": "n"}), ("hybrid_n", "hybrid", {"window": "n"}), ("size", "size_ordered", {})):
+
+    def _growth(spark, sf_dir, s=_s, p=_p):
+        gold = T.profile_gold(spark, sf_dir, "dense")
+        log = played(spark, sf_dir, "dense", "mild", s, p, stop=Stop(max_questions=235))
+        return metrics.growth_at(inference.clusters_at(log, gold), gold).orderBy(F.desc("grown")).limit(4)
+
+    query(f"growth_at_235_{_label}")(_growth)
+
+
+@query("comparison_skew")
+def comparison_skew(spark, sf_dir):
+    """Recall curves side by side, one column per strategy."""
+    out = None
+    for label, s, p in (("likelihood", "likelihood_first", {}), ("edge_n", "benefit_edge", {"window": "n"}), ("hybrid_n", "hybrid", {"window": "n"})):
+        curve = metrics.recall_curve(played(spark, sf_dir, "skew", "ideal", s, p)).withColumn("strategy", F.lit(label))
+        out = curve if out is None else out.unionByName(curve)
+    return metrics.comparison(out)
+
+
+@query("average_runs_equal")
+def average_runs_equal(spark, sf_dir):
+    """Mean over five tie-break runs."""
+    return metrics.average_runs(metrics.recall_curve(played(spark, sf_dir, "equal", "ideal", "benefit_edge", {"window": "n"}, runs=5)))
