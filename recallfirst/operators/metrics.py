@@ -29,7 +29,6 @@ def profile(gold: DataFrame) -> DataFrame:
 def ideal_curve(gold: DataFrame) -> DataFrame:
     """(t, found): matching pairs known after t questions that grow the largest entities first; up to full recall."""
     sizes = gold_sizes(gold).filter("size > 1")
-    order = Window.orderBy(F.desc("size"), "entity").rowsBetween(Window.unboundedPreceding, -1)
     # one row per entity size, so the global window stays small: entities of one size are laid out by arithmetic
     by_size = sizes.groupBy("size").agg(F.count("*").alias("k"))
     order = Window.orderBy(F.desc("size")).rowsBetween(Window.unboundedPreceding, -1)
