@@ -29,11 +29,23 @@ def shared_dir(spark: SparkSession) -> str:
     return "file://" + _own_dir[0]
 
 
+#: Runtime setting: drop an execution's shuffle files when it ends; nothing reads them once its table is written.
+CLEAN_UP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 def keep_table(df: DataFrame, label: str) -> DataFrame:
-    """Write ``df`` once to the shared folder and return the table read back."""
+    """Write ``df`` once to the shared folder and return the table read back; the write's shuffle files go at once."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    known = spark.conf.isModifiable(CLEAN_UP)
+    before = spark.conf.get(CLEAN_UP) if known else None
+    if known:
+        spark.conf.set(CLEAN_UP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        if known:
+            spark.conf.set(CLEAN_UP, before)
     return spark.read.schema(df.schema).parquet(path)
 
 
