@@ -119,29 +119,53 @@ def _sets(width: int, shared):
     return run
 
 
+def _has_partner(segment: np.ndarray, size: np.ndarray, n: np.ndarray, rest: np.ndarray) -> np.ndarray:
+    """Whether a row can link with another row of its segment: what both have left from the shared shingle on must reach
+    the overlap that their sizes need. Rows are sorted by size within segments."""
+    out = np.zeros(len(n), bool)
+    wide = 64
+    own = size[segment]
+    for k in range(1, min(wide, int(size.max()) - 1 if len(size) else 0) + 1):
+        i = np.flatnonzero(own > k)
+        i = i[i + k < len(n)]
+        i = i[segment[i] == segment[i + k]]
+        ok = (7 * np.minimum(rest[i], rest[i + k]) >= 3 * (n[i] + n[i + k])) & (4 * n[i] >= 3 * n[i + k])
+        out[i[ok]] = True
+        out[i[ok] + k] = True
+    starts = np.cumsum(size) - size
+    for g in np.flatnonzero(size > wide + 1):
+        s = slice(starts[g], starts[g] + size[g])
+        m, r, found = n[s], rest[s], out[s]
+        for x in range(0, len(m), 512):
+            y = slice(x, x + 512)
+            ok = (7 * np.minimum(r[y, None], r[None, :]) >= 3 * (m[y, None] + m[None, :])) & (4 * np.minimum(m[y, None], m[None, :]) >= 3 * np.maximum(m[y, None], m[None, :]))
+            ok[np.arange(len(m[y])), np.arange(x, x + len(m[y]))] = False
+            found[y] |= ok.any(1)
+    return out
+
+
 def _lists(batches):
-    """Posting lists of a partition: (hub, doc) for every list segment of two or more documents."""
-    parts = [(b.column(0).to_numpy(), b.column(1).to_numpy(), b.column(2).to_numpy()) for b in batches if b.num_rows]
+    """Posting lists of a partition: (hub, doc) for every list segment with documents that can link."""
+    parts = [tuple(b.column(i).to_numpy() for i in range(4)) for b in batches if b.num_rows]
     if not parts:
         return
-    e, doc, n = (np.concatenate(x) for x in zip(*parts, strict=True))
+    e, doc, n, rest = (np.concatenate(x) for x in zip(*parts, strict=True))
     order = np.argsort(e, kind="stable")
     same = e[order][1:] == e[order][:-1]
     shared = np.zeros(len(e), bool)
     shared[1:] |= same
     shared[:-1] |= same
     order = order[shared]
-    e, doc, n = e[order], doc[order], n[order]
-    if not len(e):
+    if not len(order):
         return
-    order = np.lexsort((doc, n, e))
-    e, doc, n = e[order], doc[order], n[order]
+    order = order[np.lexsort((doc[order], n[order], e[order]))]
+    e, doc, n, rest = e[order], doc[order], n[order], rest[order]
     opens = np.ones(len(e), bool)
     opens[1:] = (e[1:] != e[:-1]) | (4 * n[:-1] < 3 * n[1:])
     at = np.flatnonzero(opens)
     size = np.diff(np.append(at, len(e)))
-    hub = np.repeat(np.minimum.reduceat(doc, at), size)
-    keep = np.repeat(size > 1, size)
+    keep = _has_partner(np.repeat(np.arange(len(at)), size), size, n, rest)
+    hub = np.repeat(np.minimum.reduceat(np.where(keep, doc, np.iinfo(np.int64).max), at), size)
     pairs = np.unique(np.stack([hub[keep], doc[keep]]), axis=1) if keep.any() else np.zeros((2, 0), np.int64)
     for i in range(0, pairs.shape[1], 50_000):
         yield pa.RecordBatch.from_arrays([pa.array(pairs[0, i : i + 50_000]), pa.array(pairs[1, i : i + 50_000])], ["hub", "doc"])
@@ -149,7 +173,7 @@ def _lists(batches):
 
 def blocks(reps: DataFrame, block_limit: int) -> DataFrame:
     """(hub, cell, side, doc) of documents that meet in a block; cells of one block cover all its pairs once."""
-    rows = reps.select(F.explode("prefix").alias("e"), "doc_id", "n")
+    rows = reps.select(F.posexplode("prefix").alias("i", "e"), "doc_id", "n").select("e", "doc_id", "n", (F.col("n") - F.col("i")).alias("rest"))
     is_hot = F.shiftrightunsigned("e", 58) >= HOT_CLASS
     cold = rows.filter(~is_hot).repartition(partitions(reps.sparkSession), "e").mapInArrow(_lists, "hub long, doc long")
     hot = keep_table(rows.filter(is_hot).select("e", "doc_id").distinct(), "near-hot")
@@ -380,7 +404,7 @@ def keep_one_of_each(docs: DataFrame) -> DataFrame:
     """``docs`` with one document of each near-duplicate group, that of the least doc_id; all columns as they were."""
     gone = near_duplicates(docs).filter("doc_id <> component_id").select(F.col("doc_id").alias("gone_id")).distinct()
     gone = keep_table(gone, "near-gone")
-    return docs.join(gone, F.col("doc_id") == F.col("gone_id"), "left_anti")
+    return docs.join(gone, docs["doc_id"] == gone["gone_id"], "left_anti")
 
 
 def op5_ngram_join(spark, sf_dir):
