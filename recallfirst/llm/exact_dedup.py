@@ -9,8 +9,8 @@ holding a third of all rows arrives as one row a map task; only groups of two or
 that adaptive execution can split.
 
 Defined cases: a null text counts as empty, and empty texts are equal; of equal texts the row with most code points in
-its original text stays, then the smallest doc_id (null ids last). Rows repeating the kept doc_id with the same length
-are the same document and share its verdict. Extra columns are ignored; an empty table gives an empty result.
+its original text stays, then the smallest doc_id (null ids last). In the verdicts of ``exact_dedup`` rows repeating the
+kept doc_id with the same length are the same document and share its verdict; ``keep_first_copies`` keeps one row. Extra columns are ignored; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -26,7 +26,7 @@ PREFIX_CHARS = 64
 def _narrow(docs: DataFrame) -> DataFrame:
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
     rows = rows.withColumn("normal", without_white(F.col("text")))
-    return rows.select("doc_id", F.length("text").alias("chars"), F.length("normal").alias("size"), F.xxhash64(F.substring("normal", 1, PREFIX_CHARS)).alias("prefix"), "normal")
+    return rows.select("doc_id", F.length("text").alias("chars"), F.length("normal").alias("size"), F.xxhash64(F.substring("normal", 1, PREFIX_CHARS)).alias("prefix"), "normal", "text")
 
 
 def surviving_buckets(narrow: DataFrame, max_buckets: int) -> DataFrame:
@@ -42,17 +42,20 @@ def _bucket(max_buckets: int):
     return F.pmod(F.xxhash64("size", "prefix"), F.lit(max_buckets)).cast("int")
 
 
-def fingerprints(docs: DataFrame, max_buckets: int = 1 << 18, digests: bool = False) -> DataFrame:
-    """(doc_id, chars, size, sha[, text_sha256]): sha is null where the refinement has already shown the row to be
-    unique. ``digests`` adds the hash of every row, in the same pass and below every join, so no text is shuffled."""
+def fingerprints(docs: DataFrame, max_buckets: int = 1 << 18, digests: bool = False, originals: bool = False) -> DataFrame:
+    """(doc_id, chars, size, sha[, text_sha256][, original]): sha is null where the refinement has already shown the row
+    to be unique. ``digests`` adds the hash of every row, in the same pass and below every join, so no text is shuffled;
+    ``originals`` the hash of the text with its white space, where sha is given."""
     narrow = _narrow(docs)
-    buckets = keep_table(surviving_buckets(narrow.drop("normal"), max_buckets), "copies-buckets")
+    buckets = keep_table(surviving_buckets(narrow.drop("normal", "text"), max_buckets), "copies-buckets")
     rows = narrow.withColumn("b", _bucket(max_buckets)).join(F.broadcast(buckets), F.col("b") == F.col("bucket"), "left")
     full = F.sha2("normal", 256)
     if digests:
         rows = rows.withColumn("text_sha256", full)
         return rows.select("doc_id", "chars", "size", F.when(F.col("bucket").isNotNull(), F.col("text_sha256")).alias("sha"), "text_sha256")
-    return rows.select("doc_id", "chars", "size", F.when(F.col("bucket").isNotNull(), full).alias("sha"))
+    held = F.col("bucket").isNotNull()
+    more = [F.when(held, F.sha2("text", 256)).alias("original")] if originals else []
+    return rows.select("doc_id", "chars", "size", F.when(held, full).alias("sha"), *more)
 
 
 def copy_groups(prints: DataFrame) -> DataFrame:
@@ -76,15 +79,27 @@ def exact_dedup(docs: DataFrame, max_buckets: int = 1 << 18, digests: bool = Fal
 
 
 def keep_first_copies(docs: DataFrame) -> DataFrame:
-    """``docs`` without the rows that another row of equal text replaces; all columns as they were. Where doc_ids
-    repeat, the length tells apart rows of one id."""
-    size = F.length(F.coalesce(docs["text"], F.lit("")))
-    rows = fingerprints(docs).select("doc_id", "chars", "sha")
-    groups = keep_table(copy_groups(rows), "copies-groups").withColumnRenamed("sha", "group_sha")
-    copies = rows.filter(F.col("sha").isNotNull()).join(groups, F.col("sha") == F.col("group_sha"))
-    gone = copies.filter(~(F.col("doc_id").eqNullSafe(F.col("keep_id")) & (F.col("chars") == F.col("keep_chars"))))
-    gone = keep_table(gone.select(F.col("doc_id").alias("gone_id"), F.col("chars").alias("gone_chars")).distinct(), "copies-gone")
-    return docs.join(gone, docs["doc_id"].eqNullSafe(gone["gone_id"]) & (size == gone["gone_chars"]), "left_anti")
+    """``docs`` with exactly one row of each set of equal texts; all columns as they were. A row is told apart by doc_id and
+    the hash of its original text, so null or repeated doc_ids neither save a copy nor take another text with it."""
+    text = F.sha2(F.coalesce(docs["text"], F.lit("")), 256)
+    rows = keep_table(fingerprints(docs, originals=True).filter(F.col("sha").isNotNull()).select("doc_id", "chars", "sha", "original"), "copies-rows")
+    same = rows.groupBy("sha", "chars", "doc_id", "original").agg(F.count("*").alias("n"))
+    first = F.min(F.struct((-F.col("chars")).alias("c"), F.col("doc_id").isNull().alias("x"), "doc_id", "original", "n")).alias("first")
+    groups = same.groupBy("sha").agg(F.sum("n").alias("group_size"), first).filter("group_size > 1")
+    groups = keep_table(groups.select(F.col("sha").alias("group_sha"), F.col("first.doc_id").alias("keep_id"), F.col("first.original").alias("keep_text"), F.col("first.n").alias("times")), "copies-groups")
+    copies = rows.join(groups, F.col("sha") == F.col("group_sha"))
+    gone = copies.filter(~(F.col("doc_id").eqNullSafe(F.col("keep_id")) & (F.col("original") == F.col("keep_text"))))
+    gone = keep_table(gone.select(F.col("doc_id").alias("gone_id"), F.col("original").alias("gone_text")).distinct(), "copies-gone")
+    left = docs.join(gone, docs["doc_id"].eqNullSafe(gone["gone_id"]) & (text == gone["gone_text"]), "left_anti")
+    twice = groups.filter("times > 1").select("keep_id", "keep_text")
+    if twice.isEmpty():
+        return left
+    # rows that repeat both doc_id and text: one of each, combined before the shuffle
+    is_twice = docs["doc_id"].eqNullSafe(twice["keep_id"]) & (text == twice["keep_text"])
+    whole = F.struct(*[docs[c] for c in docs.columns])
+    one = left.join(twice, is_twice, "left_semi").select(docs["doc_id"].alias("_id"), text.alias("_text"), whole.alias("_row"))
+    one = one.groupBy("_id", "_text").agg(F.min_by("_row", F.to_json("_row")).alias("_row")).select("_row.*")
+    return left.join(twice, is_twice, "left_anti").unionByName(one)
 
 
 def op2_exact_dedup(spark, sf_dir):

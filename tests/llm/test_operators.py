@@ -104,6 +104,19 @@ def test_exact_dedup(docs, rows):
     assert stays == {min(g)[2] for g in groups.values()}
 
 
+def test_one_row_of_each_text_stays_whatever_the_ids(spark):
+    """Null and repeated doc_ids: clean texts of a copy's length stay, rows repeating doc_id and text leave one."""
+    copy, clean = "c" * 500, ["p" * 500, "q" * 500]
+    data = [(1, copy, 0), (None, copy, 1), *((None, t, 2) for t in clean), (None, "null twice", 3), (None, "null twice", 4), (7, "r " * 200, 5), (7, "r " * 200, 5), (7, "r\t" * 200, 6), (7, "s" * 400, 7), (3, "r " * 200, 8), (9, None, 9), (9, "", 9)]
+    docs = spark.createDataFrame(data, "doc_id long, text string, tag int").repartition(3)
+    got = sorted(((r["text"] or "", r["doc_id"], r["tag"]) for r in exact_dedup.keep_first_copies(docs).collect()), key=str)
+    want = [(copy, 1, 0), *((t, None, 2) for t in clean), ("null twice", None, 3), ("r " * 200, 3, 8), ("s" * 400, 7, 7), ("", 9, 9)]
+    assert got == sorted(want, key=str)
+    twice = docs.filter("tag = 5")
+    assert [tuple(r) for r in exact_dedup.keep_first_copies(twice).collect()] == [(7, "r " * 200, 5)]
+    assert exact_dedup.keep_first_copies(twice).columns == docs.columns
+
+
 def test_stats(docs, rows):
     got = {r["doc_id"]: r for r in textstats.with_stats(docs).collect()}
     for i, t in rows:
