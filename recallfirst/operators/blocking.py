@@ -8,6 +8,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from recallfirst.plans.ranking import global_rank
+
 
 def token_blocks(records: DataFrame, feats: str = "feats") -> DataFrame:
     """(key, rec) for every token of every record."""
@@ -23,16 +25,21 @@ def budget_of(n: int, exponent: float = 2) -> int:
     return int(n * log2(max(2, n)) ** exponent)
 
 
-def within_budget(blocks: DataFrame, budget: int) -> DataFrame:
+def within_budget(blocks: DataFrame, budget: int, fill: bool = True) -> DataFrame:
     """Blocks by non-decreasing size while their pairs, duplicates included, stay within ``budget``; (key, rec, size).
 
-    Only a histogram over block sizes is cumulated, and its cutoff is one broadcast row; blocks of the boundary size are taken by key."""
-    sizes = block_sizes(blocks)
+    Only a histogram over block sizes is cumulated, and its cutoff is one row; blocks of the boundary size are taken by key
+    until the budget is used up, or left out together without ``fill``."""
+    sizes = block_sizes(blocks).filter("size > 1")
     each = (F.col("size") * (F.col("size") - 1) / 2).cast("long")
-    by_size = sizes.filter("size > 1").groupBy("size").agg((F.count("*") * F.first(each)).alias("pairs"))
+    by_size = sizes.groupBy("size").agg((F.count("*") * F.first(each)).alias("pairs"))
     run = by_size.withColumn("upto", F.sum("pairs").over(Window.orderBy("size")))
-    cut = run.agg(F.max(F.when(F.col("upto") <= budget, F.col("size"))).alias("cut"))
-    kept = sizes.filter("size > 1").crossJoin(F.broadcast(cut)).filter(F.col("size") <= F.coalesce("cut", F.lit(0))).select("key", "size")  # one row
+    fits = F.col("upto") <= budget
+    cut = run.agg(F.max(F.when(fits, F.col("size"))).alias("size"), F.max(F.when(fits, F.col("upto"))).alias("used"), F.min(F.when(~fits, F.col("size"))).alias("next")).first()
+    kept = sizes.filter(F.col("size") <= (cut["size"] or 0))
+    room = (budget - (cut["used"] or 0)) // (cut["next"] * (cut["next"] - 1) // 2) if cut["next"] else 0
+    if fill and room:
+        kept = kept.unionByName(global_rank(sizes.filter(F.col("size") == cut["next"]), [F.col("key")]).filter(F.col("rank") <= room).select("key", "size"))
     return blocks.join(kept, "key")
 
 

@@ -5,6 +5,8 @@ Each entry is (name, function of (spark, sf_dir), SQL or None). Every result is
 
 from __future__ import annotations
 
+from functools import partial
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -397,31 +399,33 @@ BRAND_SQL = "b AS MATERIALIZED (SELECT 'b:' || p_brand AS key, p_partkey AS rec
 
 
 @query("block_budget_parts", f"WITH {BRAND_SQL.format(budget=60_000)} SELECT key, rec, size FROM w")
-def block_budget_parts(spark, sf_dir):
-    return blocking.within_budget(brand_blocks(spark, sf_dir), 60_000)
+def block_budget_parts(spark, sf_dir, polylog=False):
+    """Fixed value: 60,000 pairs, as in the SQL; with ``polylog`` the n log^2 n pairs of a table of n records."""
+    budget = blocking.budget_of(T.load(spark, sf_dir, "part").count()) if polylog else 60_000
+    return blocking.within_budget(brand_blocks(spark, sf_dir), budget, fill=polylog)
 
 
 PAIRS_SQL = "k AS (SELECT a.rec AS u, c.rec AS v, a.key, a.size FROM w a JOIN w c ON a.key = c.key AND a.rec < c.rec), x AS (SELECT u, v, arg_min(key, {'s': size, 'k': key}) AS block FROM k GROUP BY u, v)"
 
 
 @query("block_pairs_parts", f"WITH {BRAND_SQL.format(budget=60_000)}, {PAIRS_SQL} SELECT u, v, block FROM x")
-def block_pairs_parts(spark, sf_dir):
-    return blocking.block_pairs(blocking.within_budget(brand_blocks(spark, sf_dir), 60_000))
+def block_pairs_parts(spark, sf_dir, polylog=False):
+    return blocking.block_pairs(block_budget_parts(spark, sf_dir, polylog))
 
 
 @query("sim_levenshtein_parts", f"WITH {BRAND_SQL.format(budget=60_000)}, {PAIRS_SQL} SELECT u, v, (greatest(length(p.p_name), length(q.p_name)) - levenshtein(p.p_name, q.p_name)) * 1000000 // greatest(length(p.p_name), length(q.p_name)) AS sim_ppm FROM x JOIN part p ON p.p_partkey = u JOIN part q ON q.p_partkey = v")
-def sim_levenshtein_parts(spark, sf_dir):
-    return _with_names(spark, sf_dir).select("u", "v", C.levenshtein_ppm(F.col("a"), F.col("b")).alias("sim_ppm"))
+def sim_levenshtein_parts(spark, sf_dir, polylog=False):
+    return _with_names(spark, sf_dir, polylog).select("u", "v", C.levenshtein_ppm(F.col("a"), F.col("b")).alias("sim_ppm"))
 
 
-def _with_names(spark, sf_dir):
-    pairs, part = block_pairs_parts(spark, sf_dir), T.load(spark, sf_dir, "part")
+def _with_names(spark, sf_dir, polylog=False):
+    pairs, part = block_pairs_parts(spark, sf_dir, polylog), T.load(spark, sf_dir, "part")
     return pairs.join(part.select(F.col("p_partkey").alias("u"), F.col("p_name").alias("a")), "u").join(part.select(F.col("p_partkey").alias("v"), F.col("p_name").alias("b")), "v")
 
 
 @query("sim_jaro_parts", f"WITH {BRAND_SQL.format(budget=60_000)}, {PAIRS_SQL} SELECT u, v, CAST(round(jaro_similarity(p.p_name, q.p_name) * 10000) AS BIGINT) AS sim FROM x JOIN part p ON p.p_partkey = u JOIN part q ON q.p_partkey = v")
-def sim_jaro_parts(spark, sf_dir):
-    return _with_names(spark, sf_dir).select("u", "v", F.round(C.jaro("a", "b") * 10_000).cast("long").alias("sim"))
+def sim_jaro_parts(spark, sf_dir, polylog=False):
+    return _with_names(spark, sf_dir, polylog).select("u", "v", F.round(C.jaro("a", "b") * 10_000).cast("long").alias("sim"))
 
 
 @query("sim_jaccard_conv", "WITH t AS MATERIALIZED (SELECT conv_id, turn, list_distinct(list_filter(string_split_regex(lower(text), '[^a-z0-9]+'), lambda x: x <> '')) AS w FROM conversations) SELECT a.conv_id, a.turn AS turn_a, b.turn AS turn_b, CASE WHEN len(a.w) + len(b.w) = 0 THEN 0 ELSE len(list_intersect(a.w, b.w)) * 1000000 // (len(a.w) + len(b.w) - len(list_intersect(a.w, b.w))) END AS sim_ppm FROM t a JOIN t b ON a.conv_id = b.conv_id AND a.turn < b.turn")
@@ -438,41 +442,41 @@ def sim_cosine_vec(spark, sf_dir):
     return a.join(b, "label").filter("u < v").select("u", "v", F.round(C.cosine(F.col("x"), F.col("y")) * 1000).cast("long").alias("sim"))
 
 
-def labelled_sims(spark, sf_dir) -> DataFrame:
+def labelled_sims(spark, sf_dir, polylog=False) -> DataFrame:
     gold = T.load(spark, sf_dir, "part").select(F.col("p_partkey").alias("rec"), F.col("p_name").alias("entity"))
-    return inference.from_gold(sim_levenshtein_parts(spark, sf_dir), gold).select("u", "v", "sim_ppm", "label")
+    return inference.from_gold(sim_levenshtein_parts(spark, sf_dir, polylog), gold).select("u", "v", "sim_ppm", "label")
 
 
 SIM_SQL = f"{BRAND_SQL.format(budget=60_000)}, {PAIRS_SQL}, sim AS MATERIALIZED (SELECT u, v, (greatest(length(p.p_name), length(q.p_name)) - levenshtein(p.p_name, q.p_name)) * 1000000 // greatest(length(p.p_name), length(q.p_name)) AS sim_ppm, p.p_name = q.p_name AS label FROM x JOIN part p ON p.p_partkey = u JOIN part q ON q.p_partkey = v), d AS (SELECT sim_ppm, count(*) AS c FROM sim GROUP BY sim_ppm), cut_ AS MATERIALIZED (SELECT sim_ppm, CAST((sum(c) OVER (ORDER BY sim_ppm DESC) - 1) // 500 AS INT) AS bucket FROM d)"
 
 
 @query("buckets_parts", f"WITH {SIM_SQL} SELECT sim_ppm, bucket FROM cut_")
-def buckets_parts(spark, sf_dir):
-    return calibration.buckets(labelled_sims(spark, sf_dir), 500)
+def buckets_parts(spark, sf_dir, polylog=False):
+    return calibration.buckets(labelled_sims(spark, sf_dir, polylog), 500)
 
 
 @query("calibrate_exhaustive_parts", f"WITH {SIM_SQL} SELECT bucket, count(*) AS n_pairs, count(*) AS n_asked, count(*) FILTER (WHERE label) AS n_yes, count(*) FILTER (WHERE label) * 1000000 // count(*) AS ppm FROM sim JOIN cut_ USING (sim_ppm) GROUP BY bucket")
-def calibrate_exhaustive_parts(spark, sf_dir):
-    sims = keep_table(labelled_sims(spark, sf_dir), "sims")
+def calibrate_exhaustive_parts(spark, sf_dir, polylog=False):
+    sims = keep_table(labelled_sims(spark, sf_dir, polylog), "sims")
     return calibration.calibrate(sims, calibration.buckets(sims, 500))
 
 
 @query("calibrate_sampled_parts", f"WITH {SIM_SQL}, kk AS (SELECT bucket, label, {C.pair_hash_sql('u', 'v', 3)} * 1000000 < 429496729400000 AND bucket < 6 AS asked FROM sim JOIN cut_ USING (sim_ppm)) SELECT bucket, count(*) AS n_pairs, count(*) FILTER (WHERE asked) AS n_asked, count(*) FILTER (WHERE asked AND label) AS n_yes, CASE WHEN count(*) FILTER (WHERE asked) > 0 THEN count(*) FILTER (WHERE asked AND label) * 1000000 // count(*) FILTER (WHERE asked) ELSE 0 END AS ppm FROM kk GROUP BY bucket")
-def calibrate_sampled_parts(spark, sf_dir):
-    sims = keep_table(labelled_sims(spark, sf_dir), "sims")
+def calibrate_sampled_parts(spark, sf_dir, polylog=False):
+    sims = keep_table(labelled_sims(spark, sf_dir, polylog), "sims")
     return calibration.calibrate(sims, calibration.buckets(sims, 500), 200_000, 6, 3)
 
 
 @query("calibrate_width_parts", f"WITH {SIM_SQL} SELECT CAST(least(sim_ppm * 10 // 1000000, 9) AS INT) AS bucket, count(*) AS n_pairs, count(*) AS n_asked, count(*) FILTER (WHERE label) AS n_yes, count(*) FILTER (WHERE label) * 1000000 // count(*) AS ppm FROM sim GROUP BY 1")
-def calibrate_width_parts(spark, sf_dir):
-    sims = keep_table(labelled_sims(spark, sf_dir), "sims")
+def calibrate_width_parts(spark, sf_dir, polylog=False):
+    sims = keep_table(labelled_sims(spark, sf_dir, polylog), "sims")
     return calibration.calibrate(sims, calibration.width_buckets(sims, 10))
 
 
 @query("calibration_error_parts")
-def calibration_error_parts(spark, sf_dir):
+def calibration_error_parts(spark, sf_dir, polylog=False):
     """Ten seeds of the sampled map beside the exhaustive one."""
-    sims = keep_table(labelled_sims(spark, sf_dir), "sims")
+    sims = keep_table(labelled_sims(spark, sf_dir, polylog), "sims")
     cuts = keep_table(calibration.buckets(sims, 500), "cuts")
     n_prime = calibration.virtual_size(sims.count())
     maps = None
@@ -483,9 +487,16 @@ def calibration_error_parts(spark, sf_dir):
 
 
 @query("blocking_loss_parts", f"WITH {BRAND_SQL.format(budget=60_000)}, {PAIRS_SQL}, g AS (SELECT count(*) AS c FROM part GROUP BY p_name) SELECT (SELECT count(*) FROM x JOIN part p ON p.p_partkey = u JOIN part q ON q.p_partkey = v WHERE p.p_name = q.p_name) AS inside, (SELECT CAST(sum(c * (c - 1) // 2) AS BIGINT) FROM g) AS matches")
-def blocking_loss_parts(spark, sf_dir):
+def blocking_loss_parts(spark, sf_dir, polylog=False):
     gold = T.load(spark, sf_dir, "part").select(F.col("p_partkey").alias("rec"), F.col("p_name").alias("entity"))
-    return metrics.blocking_loss(block_pairs_parts(spark, sf_dir), gold)
+    return metrics.blocking_loss(block_pairs_parts(spark, sf_dir, polylog), gold)
+
+
+#: The same results with the budget of n log^2 n pairs, n the rows of the table: blocks by (size, key) while their pairs fit.
+POLYLOG_SQL = "b AS MATERIALIZED (SELECT 'b:' || p_brand AS key, p_partkey AS rec FROM part UNION ALL SELECT 'n:' || p_name, p_partkey FROM part), z AS MATERIALIZED (SELECT key, count(*) AS size FROM b GROUP BY key), o AS MATERIALIZED (SELECT key, size, sum(size * (size - 1) // 2) OVER (ORDER BY size, key ROWS UNBOUNDED PRECEDING) AS upto FROM z WHERE size > 1), w AS MATERIALIZED (SELECT b.key, b.rec, o.size FROM b JOIN o USING (key) WHERE upto <= (SELECT floor(count(*) * pow(log2(greatest(2, count(*))), 2)) FROM part))"
+for _name in ("block_budget", "block_pairs", "sim_levenshtein", "sim_jaro", "buckets", "calibrate_exhaustive", "calibrate_sampled", "calibrate_width", "calibration_error", "blocking_loss"):
+    _f, _sql = REGISTRY[f"{_name}_parts"]
+    query(f"{_name}_parts_polylog", _sql and _sql.replace(BRAND_SQL.format(budget=60_000), POLYLOG_SQL))(partial(_f, polylog=True))
 
 
 @query("contained_passages", "SELECT item_id, doc_id FROM benchmark b JOIN documents d ON contains(d.text, b.text)")

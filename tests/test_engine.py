@@ -87,6 +87,27 @@ def test_budget_and_pairs_once(spark):
     assert pairs.count() == pairs.select("u", "v").distinct().count() == 6
 
 
+def test_boundary_blocks_are_taken_by_key_until_the_budget_is_used_up(spark):
+    blocks = spark.createDataFrame([(k, r) for k in "edcba" for r in range(3)] + [("z", 0), ("z", 1), ("y", 0)], "key string, rec long")
+    assert {r["key"] for r in blocking.within_budget(blocks, 9).collect()} == {"z", "a", "b"}
+    assert {r["key"] for r in blocking.within_budget(blocks, 9, fill=False).collect()} == {"z"}
+
+
+def test_polylog_budget_grows_with_the_table(spark):
+    """At 20,000 parts, a budget of 60,000 pairs loses matches that n log^2 n keeps."""
+    loss = entry.queries()["blocking_loss_parts_polylog"](spark, "/root/testdata/sf0.1").first()
+    assert loss["inside"] == loss["matches"] > 50 * entry.queries()["blocking_loss_parts"](spark, "/root/testdata/sf0.1").first()["inside"]
+    test_queries_equal_their_sql(spark, "/root/testdata/sf0.1", "block_budget_parts_polylog")
+
+
+POLYLOG = [n for n in entry.oracle_sql() if n.endswith("_parts_polylog")]
+
+
+@pytest.mark.parametrize("name", POLYLOG)
+def test_polylog_queries_equal_their_sql(spark, name):
+    test_queries_equal_their_sql(spark, "/root/testdata/sf0.01", name)
+
+
 def test_plans_have_no_cross_join_or_single_partition_window(spark, small):
     plan = inference.contract(T.places(spark), inference.clusters_at(spark.createDataFrame([(1, 0, 2, True)], "step int, u long, v long, label boolean"), spark.range(6).select(F.col("id").alias("rec"))))._jdf.queryExecution().toString()
     assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan
