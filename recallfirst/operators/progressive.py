@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+from heapq import heappop, heappush
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from recallfirst.functions.columns import pair_hash
 from recallfirst.plans.ranking import global_rank
+from recallfirst.plans.scratch import keep_table
 
 
 def sorted_neighbourhood(records: DataFrame, key: str, max_dist: int) -> DataFrame:
@@ -17,34 +20,43 @@ def sorted_neighbourhood(records: DataFrame, key: str, max_dist: int) -> DataFra
     return rows.select(F.col("dist").cast("long").alias("dist"), F.col("rank").alias("at"), F.least("x", "y").alias("u"), F.greatest("x", "y").alias("v"))
 
 
-def progressive_blocks(records: DataFrame, gold: DataFrame, key: str, block_size: int, rounds: int, per_round: int) -> DataFrame:
-    """(round, bu, bv, u, v, label): equal blocks of the key order are compared inside, then block pairs next to the densest in yes-answers.
-
-    The driver holds only the block pairs of the current round (at most ``per_round``)."""
-    from .inference import from_gold
+def progressive_blocks(records: DataFrame, gold: DataFrame, key: str, block_size: int, rounds: int | None, per_round: int) -> DataFrame:
+    """(round, bu, bv, u, v, label): equal blocks of the key order are compared inside, then block pairs next to the densest in
+    yes-answers among all compared so far, ``per_round`` of them a round; without ``rounds``, until every block pair is compared.
 
+    Yes-answers of a block pair follow from entity counts per block, so rounds are laid out on the driver, which holds one
+    number per block pair, and all pairs are made by one join."""
     spark = records.sparkSession
     ranked = global_rank(records.select("rec", F.col(key).alias("_k")), [F.col("_k"), F.col("rec")])
     placed = ranked.select("rec", F.floor((F.col("rank") - 1) / block_size).cast("long").alias("b"))
-    last = placed.agg(F.max("b")).first()[0]
-    if last is None:
-        last = -1
-    todo = {(b, b) for b in range(last + 1)}
-    done: set[tuple[int, int]] = set()
-    out = None
-    for r in range(rounds):
-        todo -= done
-        if not todo:
-            break
-        cells = spark.createDataFrame(sorted(todo), "bu long, bv long")
-        a, b = placed.select(F.col("rec").alias("x"), F.col("b").alias("bu")), placed.select(F.col("rec").alias("y"), F.col("b").alias("bv"))
-        pairs = a.join(F.broadcast(cells), "bu").join(b, "bv").filter((F.col("bu") != F.col("bv")) | (F.col("x") < F.col("y")))
-        rows = from_gold(pairs.select("bu", "bv", F.least("x", "y").alias("u"), F.greatest("x", "y").alias("v")), gold).withColumn("round", F.lit(r))
-        out = rows if out is None else out.unionByName(rows)
-        done |= todo
-        best = rows.groupBy("bu", "bv").agg(F.count_if("label").alias("yes"), F.count("*").alias("n")).orderBy(F.desc(F.col("yes") / F.col("n")), "bu", "bv").limit(per_round).collect()
-        todo = {p for c in best for p in ((c["bu"], c["bv"] + 1), (c["bu"] - 1, c["bv"])) if 0 <= p[0] <= p[1] <= last}
-    return out.select("round", "bu", "bv", "u", "v", "label")
+    placed = keep_table(placed.join(gold.select("rec", "entity"), "rec"), "placed")
+    size = {r["b"]: r["count"] for r in placed.groupBy("b").count().collect()}
+    held = placed.groupBy("b", "entity").count()
+    a, b = held.select("entity", F.col("b").alias("bu"), F.col("count").alias("x")), held.select("entity", F.col("b").alias("bv"), F.col("count").alias("y"))
+    both = F.when(F.col("bu") == F.col("bv"), F.col("x") * (F.col("x") - 1) / 2).otherwise(F.col("x") * F.col("y"))
+    yes = {(r["bu"], r["bv"]): r["yes"] for r in a.join(b, "entity").filter("bu <= bv").groupBy("bu", "bv").agg(F.sum(both).alias("yes")).collect()}
+
+    def density(u: int, v: int) -> float:
+        x, y = size.get(u, 0), size.get(v, 0)
+        return yes.get((u, v), 0) / max(1, x * (x - 1) // 2 if u == v else x * y)
+
+    last = max(size, default=-1)
+    todo, cells, seen, queue = [(x, x) for x in range(last + 1)], [], {(x, x) for x in range(last + 1)}, []
+    r = 0
+    while todo and (rounds is None or r < rounds):
+        cells += [(r, *c) for c in todo]
+        for c in todo:
+            heappush(queue, (-density(*c), c))
+        r, todo = r + 1, []
+        while queue and not todo:
+            best = [heappop(queue)[1] for _ in range(min(per_round, len(queue)))]
+            todo = sorted({p for x, y in best for p in ((x, y + 1), (x - 1, y)) if 0 <= p[0] <= p[1] <= last} - seen)
+            seen.update(todo)
+    grid = spark.createDataFrame(cells, "round int, bu long, bv long")
+    a = placed.select(F.col("rec").alias("x"), F.col("b").alias("bu"), F.col("entity").alias("ex"))
+    b = placed.select(F.col("rec").alias("y"), F.col("b").alias("bv"), F.col("entity").alias("ey"))
+    pairs = a.join(F.broadcast(grid), "bu").join(b, "bv").filter((F.col("bu") != F.col("bv")) | (F.col("x") < F.col("y")))
+    return pairs.select("round", "bu", "bv", F.least("x", "y").alias("u"), F.greatest("x", "y").alias("v"), (F.col("ex") == F.col("ey")).alias("label"))
 
 
 def likelihood_order(pairs: DataFrame) -> DataFrame:

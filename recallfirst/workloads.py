@@ -283,7 +283,7 @@ def rounds_benefit_host(spark, sf_dir):
     block = gold.withColumn("key", F.col("entity") % 7)
     pairs = blocking.block_pairs(blocking.within_budget(block.select("key", "rec"), 10**9))
     pairs = inference.from_gold(pairs, gold).withColumn("ppm", F.expr(C.noise_sql("mild", "label", "u", "v", 0, 1000)).cast("long"))
-    return batched_rounds(keep_table(pairs.select("u", "v", "ppm"), "host-pairs"), gold, max_rounds=6)
+    return batched_rounds(keep_table(pairs.select("u", "v", "ppm"), "host-pairs"), gold)
 
 
 @query("merged_order_nat")
@@ -517,7 +517,7 @@ query("neighbourhood_names", NEAR_SQL)(lambda s, d: progressive.sorted_neighbour
 @query("progressive_blocks_names")
 def progressive_blocks_names(spark, sf_dir):
     gold = T.load(spark, sf_dir, "part").select(F.col("p_partkey").alias("rec"), F.col("p_name").alias("entity"))
-    return progressive.progressive_blocks(names(spark, sf_dir), gold, "key", 40, 3, 20).groupBy("round").agg(F.count("*").alias("n"), F.count_if("label").alias("yes"))
+    return progressive.progressive_blocks(names(spark, sf_dir), gold, "key", 40, None, 20).groupBy("round").agg(F.count("*").alias("n"), F.count_if("label").alias("yes"))
 
 
 query("likelihood_order_mini", f"SELECT u, v, ppm, row_number() OVER (ORDER BY ppm DESC, u, v) AS step FROM ({noisy_sql('mini_equal', 'band')})")(lambda s, d: progressive.likelihood_order(noisy_pairs(s, d, "mini_equal", "band").select("u", "v", "ppm")))

@@ -65,6 +65,26 @@ def test_rounds_find_every_match(spark, small):
     assert log.groupBy("u", "v").count().filter("count > 1").count() == 0
 
 
+def test_rounds_end_when_no_pair_is_open(spark, small):
+    """Every two hosts of a block are told apart, however many a block has; a bound that leaves pairs open says so."""
+    gold = T.gold(spark, small, "host").withColumn("entity", F.crc32(F.col("entity").cast("binary")))
+    hosts = gold.groupBy((F.col("entity") % 7).alias("key")).agg(F.count_distinct("entity").alias("k"))
+    log = entry.queries()["rounds_benefit_host"](spark, small)
+    asked = inference.from_gold(log.filter("not label").select("u", "v"), gold)
+    told = asked.select(F.least("entity_u", "entity_v"), F.greatest("entity_u", "entity_v")).distinct().count()
+    assert told == sum(r["k"] * (r["k"] - 1) // 2 for r in hosts.collect())
+    three = spark.createDataFrame([(0, 0), (1, 1), (2, 2)], "rec long, entity long")
+    with pytest.warns(UserWarning, match="still open"):
+        batched_rounds(spark.createDataFrame([(0, 1, 5), (0, 2, 4), (1, 2, 3)], "u long, v long, ppm long"), three, max_rounds=1)
+
+
+def test_progressive_blocks_compare_every_pair_once(spark, small):
+    n = T.load(spark, small, "part").count()
+    out = entry.queries()["progressive_blocks_names"](spark, small).agg(F.sum("n").alias("n"), F.sum("yes").alias("yes")).first()
+    matches = T.load(spark, small, "part").groupBy("p_name").count().agg(F.sum(F.expr("count * (count - 1) div 2"))).first()[0]
+    assert (out["n"], out["yes"]) == (n * (n - 1) // 2, matches)
+
+
 def test_published_shapes(spark, small):
     """Fixed values of the published record sets."""
     got = {n: metrics.profile(T.profile_gold(spark, small, n)).first() for n in ("skew", "equal")}
