@@ -231,8 +231,8 @@ def score_query(name, kind, strategy, params, runs=1):
     def f(spark, sf_dir):
         gold = T.profile_gold(spark, sf_dir, name)
         shape = metrics.profile(gold).first()
-        # scores look at the first t_recall questions; three times as many show whether full recall is near
-        log = played(spark, sf_dir, name, kind, strategy, params, runs, stop=Stop(max_questions=3 * shape["t_recall"], at_recall=True))
+        # scores look at the first t_recall questions, counts at all that full resolution needs
+        log = played(spark, sf_dir, name, kind, strategy, params, runs, stop=Stop())
         curve, ideal = keep_table(metrics.recall_curve(log), "curve"), metrics.ideal_curve(gold)
         counts = metrics.question_counts(curve, shape["matches"])
         score = metrics.score(curve, ideal, shape["t_recall"])
@@ -252,7 +252,7 @@ for _label, _inner, _p in (("likelihood", "likelihood_first", {"window": 1}), ("
     def _alr(spark, sf_dir, inner=_inner, p=_p):
         gold = T.profile_gold(spark, sf_dir, "skew")
         shape = metrics.profile(gold).first()
-        matches, stop = shape["matches"], Stop(max_questions=3 * shape["t_recall"], at_recall=True)
+        matches, stop = shape["matches"], Stop()
         batched = played(spark, sf_dir, "skew", "mild", "batched", {"inner": inner, **p}, stop=stop)
         single = played(spark, sf_dir, "skew", "mild", inner, {} if inner == "likelihood_first" else p, stop=stop)
         out = metrics.average_loss(batched, single, matches)
@@ -587,7 +587,7 @@ def bad_case_likelihood(spark, _):
 def excess_negatives_dense(spark, sf_dir):
     """No-answers beyond the needed one between the large entities, likelihood order."""
     gold = T.profile_gold(spark, sf_dir, "dense")
-    log = played(spark, sf_dir, "dense", "mild", "likelihood_first", {}, stop=Stop(max_questions=5000, at_recall=True))
+    log = played(spark, sf_dir, "dense", "mild", "likelihood_first", {}, stop=Stop())
     return metrics.excess_negatives(log, gold.withColumn("entity", F.col("entity").cast("long"))).filter("entity_u < 4 and entity_v < 4")
 
 

@@ -85,6 +85,13 @@ def test_progressive_blocks_compare_every_pair_once(spark, small):
     assert (out["n"], out["yes"]) == (n * (n - 1) // 2, matches)
 
 
+def test_counts_reach_full_resolution(spark, small):
+    """No question cap: with ideal probabilities the questions asked in all are those that full resolution needs."""
+    shape = metrics.profile(T.profile_gold(spark, small, "skew")).first()
+    got = entry.queries()["score_likelihood_skew"](spark, small).first()
+    assert (got["t_r"], got["t_R"], got["positives"]) == (shape["t_recall"], shape["t_resolve"], shape["t_recall"])
+
+
 def test_published_shapes(spark, small):
     """Fixed values of the published record sets."""
     got = {n: metrics.profile(T.profile_gold(spark, small, n)).first() for n in ("skew", "equal")}
