@@ -48,3 +48,25 @@ def bound(value: Column, body) -> Column:
     """``body(value)`` with ``value`` computed once: inside a nested lambda the optimiser would otherwise inline and
     recompute the expression for every element."""
     return F.element_at(F.transform(F.array(value), body), 1)
+
+
+def tidy(run):
+    """A batch function that gives its worker's free memory back when a task ends: idle workers are kept for reuse."""
+
+    def inner(batches):
+        import ctypes
+        import gc
+
+        import pyarrow as pa
+
+        try:
+            yield from run(batches)
+        finally:
+            gc.collect()
+            pa.default_memory_pool().release_unused()
+            try:
+                ctypes.CDLL("libc.so.6").malloc_trim(0)
+            except (OSError, AttributeError):  # another C library
+                pass
+
+    return inner

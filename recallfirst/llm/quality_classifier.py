@@ -7,7 +7,7 @@ without Python on executors. Only statistics of the text enter a score, never la
 
 Defined cases: null and empty texts are scored by their (zero) statistics; without labels of both kinds every score is
 the share of good labels, or 0.5 without any; a null doc_id counts as the empty id for the held-out split; rows of equal text get equal
-scores; extra columns are carried or ignored.
+scores, repeated rows included; extra columns, whatever their names, are carried in ``row``; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -18,7 +18,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .textstats import FEATURES, labelled, with_features, with_stats
+from .textstats import FEATURES, labelled_rows, with_features, with_stats
 
 NAMES = tuple(FEATURES)
 
@@ -136,20 +136,24 @@ def in_held_out(doc_id: Column, folds: int = 5) -> Column:
 
 def train(docs: DataFrame, labels: DataFrame, max_labelled: int = 20_000) -> RuleEnsemble:
     """Fit on at most ``max_labelled`` labelled rows outside the held-out fifth."""
-    rows = labelled(docs, labels, max_labelled, in_held_out(F.col("_lb_id"))).orderBy("doc_id").collect()
-    x = np.array([[r[f"_ft_{k}"] for k in NAMES] for r in rows], np.float64).reshape(len(rows), len(NAMES))
-    return fit(x, np.array([r["good"] for r in rows], np.float64))
+    rows = labelled_rows(docs, labels, max_labelled, in_held_out(F.col("_lb_id")))
+    x = np.array([f for *_, f in rows], np.float64).reshape(len(rows), len(NAMES))
+    return fit(x, np.array([g for _, g, _ in rows], np.float64))
 
 
-def with_score(docs: DataFrame, model: RuleEnsemble) -> DataFrame:
-    """``docs`` with a ``_score`` column and nothing else added."""
-    rows = with_features(with_stats(docs)).withColumn("_score", model.column())
-    return rows.select(*docs.columns, "_score")
+def scored(docs: DataFrame, model: RuleEnsemble) -> DataFrame:
+    """(row, score): ``row`` is a struct of all columns of ``docs``, whatever their names."""
+    return with_features(with_stats(docs)).select("row", model.column().alias("score"))
+
+
+def keep_scored(docs: DataFrame, model: RuleEnsemble, least: float) -> DataFrame:
+    """The rows of ``docs`` with a score of at least ``least``; all columns as they were."""
+    return scored(docs, model).filter(F.col("score") >= least).select("row.*")
 
 
 def op9_quality_classifier(spark, sf_dir):
     from .common import documents, table
 
     docs = documents(spark, sf_dir).select("doc_id", "text")
-    rows = with_score(docs, train(docs, table(spark, sf_dir, "labels")))
-    return rows.select("doc_id", in_held_out(F.col("doc_id")).alias("held_out"), F.col("_score").alias("score"), (F.col("_score") >= 0.3).cast("int").alias("predicted"))
+    rows = scored(docs, train(docs, table(spark, sf_dir, "labels")))
+    return rows.select("row.doc_id", in_held_out(F.col("row.doc_id")).alias("held_out"), "score", (F.col("score") >= 0.3).cast("int").alias("predicted"))

@@ -42,9 +42,10 @@ COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words",
 
 
 def with_stats(df: DataFrame, text: str = "text") -> DataFrame:
-    """``df`` with the ``_st_`` columns. A null text has no words and one line."""
-    own = F.coalesce(F.col(text), F.lit(""))
-    df = df.withColumn("_st_text", own).withColumn("_st_words", words_of(F.col("_st_text")))
+    """(row, ``_st_`` columns): ``row`` is a struct of all columns of ``df``, so none of their names can clash with the
+    statistics; ``row.*`` gives them back. A null text has no words and one line."""
+    rows = df.select(F.struct(*[df[c] for c in df.columns]).alias("row"), F.coalesce(df[text], F.lit("")).alias("_st_text"))
+    rows = rows.withColumn("_st_words", words_of(F.col("_st_text")))
     t, w = F.col("_st_text"), F.col("_st_words")
     lines = F.split(t, "\n", -1)
     filled = lambda ls: F.filter(ls, lambda x: F.btrim(x, F.lit(WHITE)) != "")
@@ -60,7 +61,7 @@ def with_stats(df: DataFrame, text: str = "text") -> DataFrame:
         "n_digits": F.regexp_count(t, F.lit("[0-9]")),
         "n_distinct": F.size(F.array_distinct(w)),
     }
-    return df.withColumns({f"_st_{k}": v.cast("long") for k, v in made.items()}).drop("_st_text", "_st_words")
+    return rows.select("row", *[v.cast("long").alias(f"_st_{k}") for k, v in made.items()])
 
 
 def _share(part: str, whole: str) -> Column:
@@ -100,4 +101,9 @@ def labelled(docs: DataFrame, labels: DataFrame, max_rows: int, held_out: Column
     rows = rows.groupBy("_lb_id").agg(F.min("good").alias("good")).orderBy(F.xxhash64("_lb_id"), "_lb_id").limit(max_rows)
     some = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(rows), F.col("doc_id") == F.col("_lb_id"))
     some = with_features(with_stats(some.select("doc_id", "good", "text")))
-    return some.select("doc_id", "good", *[f"_ft_{k}" for k in FEATURES])
+    return some.select("row.doc_id", "row.good", *[f"_ft_{k}" for k in FEATURES])
+
+
+def labelled_rows(docs: DataFrame, labels: DataFrame, max_rows: int, held_out: Column | None = None) -> list[tuple[int, int, tuple[int, ...]]]:
+    """The same on the driver, (doc_id, good, features) in order: one pass over the texts, bounded by ``max_rows``."""
+    return sorted((r["doc_id"], r["good"], tuple(r[2:])) for r in labelled(docs, labels, max_rows, held_out).collect())

@@ -2,8 +2,8 @@
 
 Iterative plans cut their lineage by writing a table to the folder named in ``spark.checkpoint.dir`` and reading it
 back: a lost executor takes no intermediate result with it, the planner gets exact sizes, and later joins see plain exchanges
-that adaptive execution may split when a key is hot. Only where that setting is absent, as in tests, is a folder of
-this process used.
+that adaptive execution may split when a key is hot. Only in local mode, as in tests, may the setting be absent; a folder of
+this process is used then. ``forget`` deletes tables that nothing reads any more, ``Scope`` all that a step has made.
 """
 
 from __future__ import annotations
@@ -23,6 +23,9 @@ def shared_dir(spark: SparkSession) -> str:
     found = spark.conf.get("spark.checkpoint.dir", None)
     if found:
         return found.rstrip("/")
+    master = spark.sparkContext.master
+    if not master.startswith("local") or master.startswith("local-cluster"):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that all machines share")
     if not _own_dir:
         _own_dir.append(tempfile.mkdtemp(prefix="scratch-"))
         atexit.register(shutil.rmtree, _own_dir[0], True)
@@ -46,7 +49,43 @@ def keep_table(df: DataFrame, label: str) -> DataFrame:
     finally:
         if known:
             spark.conf.set(CLEAN_UP, before)
-    return spark.read.schema(df.schema).parquet(path)
+    for made in _scopes:
+        made.append(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._scratch_path = path
+    return out
+
+
+_scopes: list[list[str]] = []
+
+
+def _delete(spark: SparkSession, path: str) -> None:
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+
+
+def forget(*tables: DataFrame) -> None:
+    """Delete scratch tables whose results are all written."""
+    for t in tables:
+        _delete(t.sparkSession, t._scratch_path)
+
+
+class Scope:
+    """Notes the scratch tables made inside ``with``; ``clear`` deletes them once the step's own result is written."""
+
+    def __init__(self):
+        self.made: list[str] = []
+
+    def __enter__(self) -> "Scope":
+        _scopes.append(self.made)
+        return self
+
+    def __exit__(self, *_) -> None:
+        _scopes[:] = [x for x in _scopes if x is not self.made]
+
+    def clear(self, spark: SparkSession) -> None:
+        while self.made:
+            _delete(spark, self.made.pop())
 
 
 def release(spark: SparkSession) -> None:
