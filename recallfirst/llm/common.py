@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from recallfirst.plans.scratch import keep_table, release  # noqa: F401
+from recallfirst.plans.scratch import Scope, forget, keep_table, release  # noqa: F401
 from recallfirst.plans.scratch import shuffle_partitions as partitions  # noqa: F401
 
 #: The six white-space bytes of ``[\\x20\\x09-\\x0D]``.
@@ -50,6 +50,12 @@ def bound(value: Column, body) -> Column:
     return F.element_at(F.transform(F.array(value), body), 1)
 
 
+def small(df: DataFrame, most: int = 500_000) -> DataFrame:
+    """A narrow table marked for broadcast when it has at most ``most`` rows; a larger one is joined by shuffles, which adaptive
+    execution may split."""
+    return F.broadcast(df) if df.limit(most + 1).count() <= most else df
+
+
 def tidy(run):
     """A batch function that gives its worker's free memory back when a task ends: idle workers are kept for reuse."""
 
