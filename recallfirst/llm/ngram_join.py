@@ -2,21 +2,21 @@
 
 1. Shingle frequencies are counted over all documents into 2^20 hash buckets (a fixed-size table); their logarithm, then the hash, is the
    global order, rare shingles first.
-2. Documents of equal sets collapse to their least doc_id. Of each set only the first quarter in that order, plus one, can hold
+2. Rows of equal sets collapse to one numbered set, told apart by 128 bits of a digest, never by doc_id. Of each set only the first quarter in that order, plus one, can hold
    the first shingle shared with a partner; these prefixes meet by shingle; each posting list is cut where sizes differ
-   too much to link, drops documents whose remaining shingles cannot reach the overlap, and names its least document as their block.
+   too much to link, drops sets whose remaining shingles cannot reach the overlap, and names its least set as their block.
 3. A block first sees one small count sketch per document (how many shingles fall in each of 512 cells), which bounds every overlap
    from above; documents without a possible partner leave. The sets of the others travel to their blocks and form a prefix tree; every set walks it once, shared
    beginnings are counted once, and subtrees go when the shingles left on either side cannot reach the needed overlap.
    Pairs already connected are not compared, and a block emits at most one link per document.
-4. Links are contracted to components on the cluster.
+4. Links, and the sets that one doc_id holds, are contracted to components on the cluster; a component is named by its least doc_id.
 
 Posting lists of very frequent shingles are formed by an aggregation that combines before its shuffle and a join that can be split;
 blocks over ``block_limit`` documents are dealt as a grid of cells, so no task holds an unbounded group and no pair is lost.
 
 Defined cases: a null, empty or white-space text has no shingles and links with nothing; a shorter text than a shingle is one
-shingle; rows repeating a doc_id are one document with several texts; rows with a null doc_id take the component of an equal set, else null; extra
-columns are ignored; an empty table gives an empty result.
+shingle; rows repeating a doc_id are one document: all their texts are linked; rows with a null doc_id link like others and take the
+least doc_id of their component, or null if it has none; extra columns are ignored; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -31,7 +31,7 @@ from pyspark.sql import functions as F
 
 from recallfirst.operators.components import connected
 
-from .common import keep_table, partitions, release
+from .common import forget, keep_table, partitions, release, small, tidy
 from .shingles import BUCKET_BITS, ordered, shingle_hashes
 from .tokens import slices, worker_store
 
@@ -39,6 +39,7 @@ SLICES = 1024
 SLICE_BYTES = 2 << 20
 #: Frequency class from which posting lists are formed by aggregation and join instead of in a partition's memory.
 HOT_CLASS = 20
+CHUNK_ROWS = 100_000
 
 
 def prefix_size(n: int) -> int:
@@ -82,8 +83,8 @@ def _sum_buckets(batches):
 def frequency_classes(docs: DataFrame, width: int) -> np.ndarray:
     """Logarithm of the number of documents in each shingle bucket: one byte a bucket, 1 MB whatever the corpus."""
     spark = docs.sparkSession
-    parts = docs.select("text").mapInArrow(_count_buckets(width), "slice int, counts binary")
-    sums = parts.repartition(min(partitions(spark), SLICES), "slice").mapInArrow(_sum_buckets, "slice int, classes binary")
+    parts = docs.select("text").mapInArrow(tidy(_count_buckets(width)), "slice int, counts binary")
+    sums = parts.repartition(min(partitions(spark), SLICES), "slice").mapInArrow(tidy(_sum_buckets), "slice int, classes binary")
     out = np.zeros((SLICES, (1 << BUCKET_BITS) // SLICES), np.uint8)
     for r in sums.collect():
         out[r["slice"]] = np.frombuffer(bytes(r["classes"]), np.uint8)
@@ -96,7 +97,7 @@ def sketch(s: np.ndarray) -> bytes:
 
 
 def _sets(width: int, shared):
-    """(doc_id, n, d1, d2, sketch, prefix) of every document."""
+    """(row, doc_id, tag, n, d1, d2, sketch, prefix) of every row."""
 
     def run(batches):
         store, classes = worker_store(), shared.value
@@ -113,8 +114,8 @@ def _sets(width: int, shared):
                     prefix.append(s[: prefix_size(len(s))].view(np.int64))
                 offsets = np.concatenate([[0], np.cumsum([len(p) for p in prefix])]).astype(np.int32)
                 flat = np.concatenate(prefix) if prefix else np.zeros(0, np.int64)
-                arrays = [b.column("doc_id"), pa.array(n, pa.int64()), pa.array(d1, pa.int64()), pa.array(d2, pa.int64()), pa.array(cells, pa.binary()), pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat))]
-                yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "n", "d1", "d2", "sketch", "prefix"])
+                arrays = [b.column("row"), b.column("doc_id"), b.column("tag"), pa.array(n, pa.int64()), pa.array(d1, pa.int64()), pa.array(d2, pa.int64()), pa.array(cells, pa.binary()), pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat))]
+                yield pa.RecordBatch.from_arrays(arrays, ["row", "doc_id", "tag", "n", "d1", "d2", "sketch", "prefix"])
 
     return run
 
@@ -144,38 +145,49 @@ def _has_partner(segment: np.ndarray, size: np.ndarray, n: np.ndarray, rest: np.
     return out
 
 
-def _lists(batches):
-    """Posting lists of a partition: (hub, doc) for every list segment with documents that can link."""
-    parts = [tuple(b.column(i).to_numpy() for i in range(4)) for b in batches if b.num_rows]
-    if not parts:
-        return
-    e, doc, n, rest = (np.concatenate(x) for x in zip(*parts, strict=True))
-    order = np.argsort(e, kind="stable")
-    same = e[order][1:] == e[order][:-1]
+def _pairs(e, doc, n, rest):
+    """(hub, doc) of whole posting lists, sorted by (e, n, doc), for every segment with documents that can link."""
+    same = e[1:] == e[:-1]
     shared = np.zeros(len(e), bool)
     shared[1:] |= same
     shared[:-1] |= same
-    order = order[shared]
-    if not len(order):
-        return
-    order = order[np.lexsort((doc[order], n[order], e[order]))]
-    e, doc, n, rest = e[order], doc[order], n[order], rest[order]
+    if not shared.any():
+        return np.zeros((2, 0), np.int64)
+    e, doc, n, rest = e[shared], doc[shared], n[shared], rest[shared]
     opens = np.ones(len(e), bool)
     opens[1:] = (e[1:] != e[:-1]) | (4 * n[:-1] < 3 * n[1:])
     at = np.flatnonzero(opens)
     size = np.diff(np.append(at, len(e)))
     keep = _has_partner(np.repeat(np.arange(len(at)), size), size, n, rest)
     hub = np.repeat(np.minimum.reduceat(np.where(keep, doc, np.iinfo(np.int64).max), at), size)
-    pairs = np.unique(np.stack([hub[keep], doc[keep]]), axis=1) if keep.any() else np.zeros((2, 0), np.int64)
+    return np.unique(np.stack([hub[keep], doc[keep]]), axis=1) if keep.any() else np.zeros((2, 0), np.int64)
+
+
+def _lists(batches):
+    """Posting lists read as a sorted stream, a few thousand at a time; the last list of a chunk waits for its end."""
+    held = [np.zeros(0, np.int64)] * 4
+    for b in batches:
+        held = [np.concatenate([h, b.column(i).to_numpy()]) for i, h in enumerate(held)]
+        e = held[0]
+        if len(e) < CHUNK_ROWS or e[0] == e[-1]:
+            continue
+        end = len(e) - int((e[::-1] != e[-1]).argmax())
+        yield from _met(_pairs(*[h[:end] for h in held]))
+        held = [h[end:] for h in held]
+    if len(held[0]):
+        yield from _met(_pairs(*held))
+
+
+def _met(pairs):
     for i in range(0, pairs.shape[1], 50_000):
         yield pa.RecordBatch.from_arrays([pa.array(pairs[0, i : i + 50_000]), pa.array(pairs[1, i : i + 50_000])], ["hub", "doc"])
 
 
 def blocks(reps: DataFrame, block_limit: int) -> DataFrame:
-    """(hub, cell, side, doc) of documents that meet in a block; cells of one block cover all its pairs once."""
-    rows = reps.select(F.posexplode("prefix").alias("i", "e"), "doc_id", "n").select("e", "doc_id", "n", (F.col("n") - F.col("i")).alias("rest"))
+    """(hub, cell, side, doc) of sets that meet in a block; cells of one block cover all its pairs once."""
+    rows = reps.select(F.posexplode("prefix").alias("i", "e"), "row", "n").select("e", F.col("row").alias("doc_id"), "n", (F.col("n") - F.col("i")).alias("rest"))
     is_hot = F.shiftrightunsigned("e", 58) >= HOT_CLASS
-    cold = rows.filter(~is_hot).repartition(partitions(reps.sparkSession), "e").mapInArrow(_lists, "hub long, doc long")
+    cold = rows.filter(~is_hot).repartition(partitions(reps.sparkSession), "e").sortWithinPartitions("e", "n", "doc_id").mapInArrow(tidy(_lists), "hub long, doc long")
     hot = keep_table(rows.filter(is_hot).select("e", "doc_id").distinct(), "near-hot")
     heads = keep_table(hot.groupBy("e").agg(F.min("doc_id").alias("hub"), F.count("*").alias("k")).filter("k > 1").drop("k"), "near-heads")
     met = keep_table(cold.unionByName(hot.join(heads, "e").select("hub", F.col("doc_id").alias("doc"))).distinct(), "near-met")
@@ -239,9 +251,11 @@ def _send_sets(width: int, shared):
         for big in batches:
             for b in slices(big, "text", SLICE_BYTES):
                 out = [[] for _ in range(5)]
-                for doc, places, h in zip(b.column("doc_id").to_pylist(), b.column("places").to_pylist(), shingle_hashes(_texts(b), width, store), strict=True):
-                    if not len(h):
+                last = None
+                for doc, places, h in zip(b.column("node").to_pylist(), b.column("places").to_pylist(), shingle_hashes(_texts(b), width, store), strict=True):
+                    if not len(h) or doc == last:  # a row repeated next to itself is sent once
                         continue
+                    last = doc
                     raw = ordered(h, classes).tobytes()
                     for p in places:
                         for column, v in zip(out, (p["hub"], p["cell"], p["side"], doc, raw), strict=True):
@@ -356,6 +370,8 @@ def _block_links(batches):
                 if len(docs) > 1:
                     out += block_links(docs, sides, raw)
                 key, docs, sides, raw = (hub, cell), [], [], []
+            if docs and docs[-1] == doc and sides[-1] == side:  # rows repeating one text
+                continue
             docs.append(doc)
             sides.append(side)
             raw.append(r)
@@ -372,39 +388,62 @@ def _edges(out):
     return pa.RecordBatch.from_arrays([pa.array([x[0] for x in out], pa.int64()), pa.array([x[1] for x in out], pa.int64())], ["u", "v"])
 
 
-def near_duplicates(docs: DataFrame, width: int = 5, block_limit: int = 1500) -> DataFrame:
-    """(doc_id, n_shingles, component_id) of every row: components of Jaccard similarity 0.75 or more."""
+def near_duplicates(docs: DataFrame, width: int = 5, block_limit: int = 1500, tagged: bool = False) -> DataFrame:
+    """(doc_id, n_shingles, component_id) of every row: components of Jaccard similarity 0.75 or more.
+
+    ``tagged`` adds ``tag``, a hash of the row's text, and ``part``, a number of its component, which exists without a doc_id too."""
     spark = docs.sparkSession
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).withColumn("tag", F.xxhash64("text"))
     shared = spark.sparkContext.broadcast(frequency_classes(texts, width))
-    sets = keep_table(texts.mapInArrow(_sets(width, shared), "doc_id long, n long, d1 long, d2 long, sketch binary, prefix array<long>"), "near-sets")
-    groups = sets.filter("n > 0").groupBy("n", "d1", "d2").agg(F.min("doc_id").alias("rep"), F.count("*").alias("k")).filter("k > 1")
-    groups = keep_table(groups.select(F.col("n").alias("g_n"), F.col("d1").alias("g1"), F.col("d2").alias("g2"), "rep"), "near-groups")
-    rows = sets.join(groups, (F.col("n") == F.col("g_n")) & (F.col("d1") == F.col("g1")) & (F.col("d2") == F.col("g2")), "left")
-    owners = keep_table(rows.select("doc_id", "n", F.coalesce("rep", "doc_id").alias("own")), "near-owners")
-    copies = keep_table(owners.filter("doc_id <> own").select("doc_id").distinct(), "near-copies")
-    reps = sets.filter("n > 0 and doc_id is not null").join(copies, "doc_id", "left_anti")
+    numbered = texts.withColumn("row", F.monotonically_increasing_id())
+    sets = keep_table(numbered.mapInArrow(tidy(_sets(width, shared)), "row long, doc_id long, tag long, n long, d1 long, d2 long, sketch binary, prefix array<long>"), "near-sets")
+    # the first row of each set stands for it; one row a map task for each set, however many rows repeat it
+    groups = sets.filter("n > 0").groupBy("n", "d1", "d2").agg(F.min("row").alias("first"), F.count("*").alias("k")).filter("k > 1")
+    groups = keep_table(groups.select(F.col("n").alias("g_n"), F.col("d1").alias("g1"), F.col("d2").alias("g2"), "first"), "near-groups")
+    same = (F.col("n") == F.col("g_n")) & (F.col("d1") == F.col("g1")) & (F.col("d2") == F.col("g2"))
+    rows = sets.join(groups, same, "left").select("row", "doc_id", "tag", "n", F.when(F.col("n") > 0, F.coalesce("first", "row")).alias("node"))
+    rows = keep_table(rows, "near-rows")
+    copies = small(keep_table(rows.filter("row <> node").select("row"), "near-copies"))
+    reps = sets.filter("n > 0").join(copies, "row", "left_anti")
     met = keep_table(blocks(reps, block_limit), "near-blocks")
     release(spark)
-    known = met.join(reps.select("doc_id", F.col("n").cast("long").alias("n"), "sketch"), F.col("doc") == F.col("doc_id"))
+    known = met.join(reps.select("row", "n", "sketch"), F.col("doc") == F.col("row"))
     known = known.select("hub", "cell", "side", "doc", "n", "sketch").repartition(partitions(spark), "hub", "cell").sortWithinPartitions("hub", "cell")
-    met = keep_table(known.mapInArrow(_possible, "hub long, cell long, side int, doc long").distinct(), "near-possible")
+    possible = keep_table(known.mapInArrow(tidy(_possible), "hub long, cell long, side int, doc long").distinct(), "near-possible")
+    forget(sets, met)
     release(spark)
-    places = met.groupBy("doc").agg(F.collect_list(F.struct("hub", "cell", "side")).alias("places"))  # at most a prefix of places a document
-    sent = texts.join(places, F.col("doc_id") == F.col("doc")).select("doc_id", "text", "places").mapInArrow(_send_sets(width, shared), "hub long, cell long, side int, doc long, set binary")
-    sent = sent.repartition(partitions(spark), "hub", "cell").sortWithinPartitions("hub", "cell")
-    links = keep_table(sent.mapInArrow(_block_links, "u long, v long"), "near-links")
+    places = possible.groupBy("doc").agg(F.collect_list(F.struct("hub", "cell", "side")).alias("places"))  # at most a prefix of places a set
+    places = places.join(rows.select("row", F.col("doc_id").alias("own_id"), F.col("tag").alias("own_tag")), F.col("doc") == F.col("row"))
+    places = small(keep_table(places.select(F.col("doc").alias("node"), "own_id", "own_tag", "places"), "near-places"), 100_000)
+    is_own = texts["doc_id"].eqNullSafe(places["own_id"]) & (texts["tag"] == places["own_tag"])
+    sent = texts.join(places, is_own).select("node", "text", "places").mapInArrow(tidy(_send_sets(width, shared)), "hub long, cell long, side int, doc long, set binary")
+    sent = sent.repartition(partitions(spark), "hub", "cell").sortWithinPartitions("hub", "cell", "doc", "side")
+    links = keep_table(sent.mapInArrow(tidy(_block_links), "u long, v long"), "near-links")
     release(spark)
-    found = keep_table(connected(links), "near-components")
-    rows = owners.select("doc_id", F.col("n").alias("n_shingles"), "own").join(found, F.col("own") == F.col("node"), "left")
-    return rows.select("doc_id", "n_shingles", F.coalesce("component", "own").alias("component_id"))
+    # texts of one doc_id are one document
+    held = rows.filter("doc_id is not null and node is not null").groupBy("doc_id", "node").agg(F.count("*").alias("k"))
+    first = held.groupBy("doc_id").agg(F.min("node").alias("u"), F.max("node").alias("top")).filter("u < top").select(F.col("doc_id").alias("several"), "u")
+    same = held.join(first, F.col("doc_id") == F.col("several")).filter("u <> node").select("u", F.col("node").alias("v"))
+    parts = keep_table(connected(links.unionByName(same)), "near-parts").withColumnRenamed("node", "member")
+    # rows without words must not meet on one null key
+    alone = -1 - F.col("row")
+    rows = rows.join(parts, F.coalesce("node", alone) == F.col("member"), "left").withColumn("part", F.coalesce("component", "node")).select("row", "doc_id", "tag", "n", "part")
+    names = keep_table(rows.filter("part is not null").groupBy("part").agg(F.min("doc_id").alias("least"), F.count("*").alias("rows")).filter("rows > 1"), "near-names")
+    rows = rows.join(names.select(F.col("part").alias("named"), "least"), F.coalesce("part", alone) == F.col("named"), "left")
+    component = F.when(F.col("named").isNull(), F.col("doc_id")).otherwise(F.col("least"))
+    return rows.select("doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"), *(["tag", "part"] if tagged else []))
 
 
 def keep_one_of_each(docs: DataFrame) -> DataFrame:
-    """``docs`` with one document of each near-duplicate group, that of the least doc_id; all columns as they were."""
-    gone = near_duplicates(docs).filter("doc_id <> component_id").select(F.col("doc_id").alias("gone_id")).distinct()
-    gone = keep_table(gone, "near-gone")
-    return docs.join(gone, docs["doc_id"] == gone["gone_id"], "left_anti")
+    """``docs`` with one document of each near-duplicate group, that of the least doc_id; all columns as they were. A group without
+    any doc_id keeps the rows of its least text hash."""
+    rows = keep_table(near_duplicates(docs, tagged=True), "near-tagged")
+    nameless = rows.filter("component_id is null and part is not null").groupBy("part").agg(F.min("tag").alias("least_tag"))
+    rows = rows.join(nameless.withColumnRenamed("part", "own_part"), F.col("part") == F.col("own_part"), "left")
+    goes = F.when(F.col("component_id").isNotNull(), ~F.col("doc_id").eqNullSafe(F.col("component_id"))).otherwise(F.col("tag") != F.col("least_tag"))
+    gone = small(keep_table(rows.filter(goes).select(F.col("doc_id").alias("gone_id"), F.col("tag").alias("gone_tag")).distinct(), "near-gone"))
+    tag = F.xxhash64(F.coalesce(docs["text"], F.lit("")))
+    return docs.join(gone, docs["doc_id"].cast("long").eqNullSafe(gone["gone_id"]) & (tag == gone["gone_tag"]), "left_anti")
 
 
 def op5_ngram_join(spark, sf_dir):
