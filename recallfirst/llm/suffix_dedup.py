@@ -3,11 +3,12 @@
 1. Every ``length``-byte window names one anchor in it, the least hash among its short byte strings, a choice that depends on the
    window's bytes alone. Equal windows therefore name equal anchors, and consecutive windows with one anchor form a run: a
    few narrow rows per hundred bytes, without text.
-2. Runs whose anchor occurs nowhere else leave (counts are combined before the shuffle). Equal runs are one representative with
-   a multiplicity; where an anchor has only equal runs, all their windows are repeated, and no text moves.
-3. Elsewhere the representatives' bytes meet by anchor, and a two-stage suffix array with adjacent common prefixes finds windows
-   that another run holds too. Anchors with more representatives than ``block_limit`` are dealt over several blocks; each block then also
-   reports one fingerprint per distinct window, and fingerprints seen by two blocks are repeated windows.
+2. Runs whose anchor occurs nowhere else leave (counts are combined before the shuffle). Runs of equal bytes, told by a 128-bit
+   digest of those bytes, are one representative with a multiplicity; a hot passage arrives as one row a map task.
+3. The representatives' bytes meet by anchor, a run that occurs again twice, and a two-stage suffix array with adjacent common prefixes
+   finds every window that stands there more than once: all repeats are decided by the sort. Anchors with more representatives than
+   ``block_limit`` are dealt over several blocks; each block then also reports one fingerprint per distinct window, and fingerprints seen
+   by two blocks are repeated windows.
 4. Found stretches return to all occurrences, and every document is cut once.
 
 Defined cases: a null text is empty; texts shorter than ``length`` are untouched; the match may overlap itself or lie in a repeated row; rows
@@ -27,14 +28,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import StringType
 
-from .common import keep_table, partitions, release
-from .shingles import _BASE, _mix, _powers
+from .common import forget, keep_table, partitions, release, tidy
+from .shingles import _mix, _powers
 from .suffix_sort import common_prefixes, suffix_array
 from .tokens import slices, worker_store
 
 GRAM = 24
 PART = 1 << 20
-CHUNK_BYTES = 400_000
+CHUNK_BYTES = 150_000
 
 
 def _window_min(keys: np.ndarray, width: int) -> np.ndarray:
@@ -48,8 +49,8 @@ def _window_min(keys: np.ndarray, width: int) -> np.ndarray:
 
 
 def runs_of(buf: np.ndarray, starts: np.ndarray, ends: np.ndarray, length: int, store: dict):
-    """Runs of the windows inside texts [starts, ends) of ``buf``: (text, first window, last window, anchor hash, run hash)."""
-    none = [np.zeros(0, np.int64)] * 5
+    """Runs of the windows inside texts [starts, ends) of ``buf``: (text, first window, last window, anchor hash)."""
+    none = [np.zeros(0, np.int64)] * 4
     n = len(buf)
     if n < length:
         return none
@@ -72,8 +73,15 @@ def runs_of(buf: np.ndarray, starts: np.ndarray, ends: np.ndarray, length: int,
     a = np.flatnonzero(opens)
     b = np.append(a[1:], len(at)) - 1
     s0, s1 = at[a], at[b]
-    content = _mix((run[s1 + length] - run[s0]) * down[s0] + (s1 - s0).astype(np.uint64) * _BASE)
-    return owner[a], s0, s1, grams[named[a]].view(np.int64), content.view(np.int64)
+    return owner[a], s0, s1, grams[named[a]].view(np.int64)
+
+
+def digests(raw: bytes, s0: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """128 bits over the bytes of each run, as two numbers."""
+    view, of = memoryview(raw), hashlib.blake2b
+    both = b"".join([of(view[i:j], digest_size=16).digest() for i, j in zip(s0.tolist(), ends.tolist(), strict=True)])
+    both = np.frombuffer(both, np.int64).reshape(-1, 2)
+    return both[:, 0], both[:, 1]
 
 
 def _runs(length: int):
@@ -86,10 +94,12 @@ def _runs(length: int):
                 for rows, base, parts in _parts(texts, length):
                     sizes = np.array([len(p) for p in parts], np.int64)
                     ends = np.cumsum(sizes)
-                    owner, s0, s1, anchor, content = runs_of(np.frombuffer(b"".join(parts), np.uint8), ends - sizes, ends, length, store)
+                    raw = b"".join(parts)
+                    owner, s0, s1, anchor = runs_of(np.frombuffer(raw, np.uint8), ends - sizes, ends, length, store)
+                    c1, c2 = digests(raw, s0, s1 + length)
                     shift = base[owner] - (ends - sizes)[owner] if len(owner) else s0
                     pick = pa.array(rows[owner] if len(owner) else owner)
-                    yield pa.RecordBatch.from_arrays([ids.take(pick), tags.take(pick), pa.array(s0 + shift), pa.array(s1 + shift), pa.array(anchor), pa.array(content)], ["doc_id", "tag", "s0", "s1", "anchor", "content"])
+                    yield pa.RecordBatch.from_arrays([ids.take(pick), tags.take(pick), pa.array(s0 + shift), pa.array(s1 + shift), pa.array(anchor), pa.array(c1), pa.array(c2)], ["doc_id", "tag", "s0", "s1", "anchor", "c1", "c2"])
 
     return run
 
@@ -112,58 +122,67 @@ def _parts(texts: list[bytes], length: int):
 
 
 def repeated_windows(blocks: list[tuple[bytes, int]], length: int) -> list[np.ndarray]:
-    """For (bytes, multiplicity) runs: which of each run's windows occur again in these runs or in the run's own copies."""
-    text = np.frombuffer(b"".join(b for b, _ in blocks), np.uint8)
-    sizes = np.array([len(b) for b, _ in blocks], np.int64)
+    """For (bytes, multiplicity) runs: which of each run's windows stand more than once in these runs, those of a multiplicity
+    over one written twice."""
+    written = [b for b, n in blocks for _ in range(2 if n > 1 else 1)]
+    text = np.frombuffer(b"".join(written), np.uint8)
+    sizes = np.array([len(b) for b in written], np.int64)
     starts = np.cumsum(sizes) - sizes
-    window = np.zeros(len(text), bool)
-    for s, n in zip(starts, sizes, strict=True):
-        window[s : s + n - length + 1] = True
+    opens = np.zeros(len(text) + 1, np.int8)
+    opens[starts] += 1
+    opens[starts + sizes - length + 1] -= 1
+    window = np.cumsum(opens[:-1], dtype=np.int8) > 0
     order = suffix_array(text, length)
     order = order[window[order]]
     again = common_prefixes(text, order, length) >= length
     hit = np.zeros(len(text), bool)
     hit[order[again]] = True
     hit[order[np.flatnonzero(again) - 1]] = True
-    out = []
-    for (_, n), s, size in zip(blocks, starts, sizes, strict=True):
-        own = hit[s : s + size - length + 1]
-        out.append(np.ones(len(own), bool) if n > 1 else own)
-    return out
+    first = np.cumsum([0] + [2 if n > 1 else 1 for _, n in blocks])[:-1]
+    return [hit[starts[i] : starts[i] + sizes[i] - length + 1] for i in first]
 
 
 def _sorted_blocks(length: int):
     """Per run with a repeated window: its stretches; for split anchors also one fingerprint per distinct window."""
 
     def rows_of(group):
-        found = repeated_windows([(g[4], g[2]) for g in group], length)
-        out = []
-        for (anchor, content, _, split, raw), hits in zip(group, found, strict=True):
+        found = repeated_windows([(g[5], g[3]) for g in group], length)
+        out, told = [], set()
+        for (anchor, c1, c2, _, split, raw), hits in zip(group, found, strict=True):
             edge = np.flatnonzero(np.diff(np.concatenate([[0], hits.view(np.int8), [0]])))
             prints = []
             if split:
                 view = memoryview(raw)
-                prints = [hashlib.blake2b(view[i : i + length], digest_size=16).digest() for i in range(len(hits))]
-            if len(edge) or split:
-                out.append((anchor, content, edge[0::2].tolist(), (edge[1::2] - 1).tolist(), prints))
+                for i, hit in enumerate(hits.tolist()):
+                    p = hashlib.blake2b(view[i : i + length], digest_size=16).digest()
+                    if not hit:
+                        prints.append((i, p))
+                    elif p not in told:  # known to be repeated: told once a block, for the other blocks
+                        told.add(p)
+                        prints.append((-1, p))
+            if len(edge) or prints:
+                out.append((anchor, c1, c2, edge[0::2].tolist(), (edge[1::2] - 1).tolist(), prints))
         return out
 
     def batch(rows):
-        kinds = (pa.int64(), pa.int64(), pa.list_(pa.int32()), pa.list_(pa.int32()), pa.list_(pa.binary()))
-        return pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], k) for i, k in enumerate(kinds)], ["anchor", "content", "first", "last", "prints"])
+        kinds = (pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.int32()), pa.list_(pa.int32()))
+        prints = pa.array([[{"i": i, "print": p} for i, p in r[5]] for r in rows], pa.list_(pa.struct([("i", pa.int32()), ("print", pa.binary())])))
+        return pa.RecordBatch.from_arrays([*[pa.array([r[i] for r in rows], k) for i, k in enumerate(kinds)], prints], ["anchor", "c1", "c2", "first", "last", "prints"])
 
     def run(batches):
         group, held, key = [], 0, None
         for b in batches:
-            for anchor, block, content, n, split, raw in zip(*(b.column(i).to_pylist() for i in range(6)), strict=True):
+            for anchor, block, c1, c2, n, split, raw in zip(*(b.column(i).to_pylist() for i in range(7)), strict=True):
                 if (anchor, block) != key:
                     if held > CHUNK_BYTES:
                         if rows := rows_of(group):
                             yield batch(rows)
                         group, held = [], 0
                     key = (anchor, block)
-                group.append((anchor, content, n, split, raw))
-                held += len(raw)
+                if group and group[-1][:3] == (anchor, c1, c2):  # rows that repeat doc_id and text send their runs again
+                    continue
+                group.append((anchor, c1, c2, n, split, raw))
+                held += len(raw) * (2 if n > 1 else 1)
         if group and (rows := rows_of(group)):
             yield batch(rows)
 
@@ -172,41 +191,39 @@ def _sorted_blocks(length: int):
 
 def _documents(docs: DataFrame) -> DataFrame:
     text = F.coalesce("text", F.lit(""))
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.hash(text).alias("tag"), text.alias("text"))
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(text).alias("tag"), text.alias("text"))
 
 
-def repeated_stretches(docs: DataFrame, length: int = 200, block_limit: int = 20_000) -> DataFrame:
+def repeated_stretches(docs: DataFrame, length: int = 200, block_limit: int = 1_000) -> DataFrame:
     """(doc_id, tag, a, b): byte stretches [a, b) to remove; they may overlap. ``tag`` tells apart texts of one doc_id."""
     spark = docs.sparkSession
     texts = _documents(docs)
-    runs = keep_table(texts.mapInArrow(_runs(length), "doc_id long, tag int, s0 long, s1 long, anchor long, content long"), "suffix-runs")
-    counts = runs.groupBy("anchor").agg(F.count("*").alias("n"), (F.min("content") != F.max("content")).alias("mixed"))
-    counts = keep_table(counts.filter("n > 1").select("anchor", "mixed"), "suffix-anchors")
+    run = ["anchor", "c1", "c2"]
+    runs = keep_table(texts.mapInArrow(tidy(_runs(length)), "doc_id long, tag long, s0 long, s1 long, anchor long, c1 long, c2 long"), "suffix-runs")
+    counts = keep_table(runs.groupBy("anchor").agg(F.count("*").alias("n")).filter("n > 1").select("anchor"), "suffix-anchors")
     met = keep_table(runs.join(counts, "anchor"), "suffix-met")
     release(spark)
-    mixed = met.filter("mixed")
-    reps = mixed.groupBy("anchor", "content").agg(F.count("*").alias("n"), *[F.first(c).alias(c) for c in ("doc_id", "tag", "s0", "s1")])
+    reps = met.groupBy(*run).agg(F.count("*").alias("n"), *[F.first(c).alias(c) for c in ("doc_id", "tag", "s0", "s1")])
     reps = keep_table(reps, "suffix-reps")
     many = reps.groupBy("anchor").agg(F.count("*").alias("k")).filter(F.col("k") > block_limit)
     many = keep_table(many.select("anchor", F.ceil(F.col("k") / F.lit(block_limit)).cast("int").alias("cuts")), "suffix-many")
-    reps = reps.join(many, "anchor", "left")
-    wanted = F.struct("anchor", F.pmod("content", F.coalesce("cuts", F.lit(1))).cast("int").alias("block"), "content", "n", F.col("cuts").isNotNull().alias("split"), "s0", "s1")
-    wanted = reps.groupBy(F.col("doc_id").alias("w_id"), F.col("tag").alias("w_tag")).agg(F.collect_list(wanted).alias("w"))  # at most the runs of one text
+    cut_reps = reps.join(many, "anchor", "left")
+    wanted = F.struct("anchor", F.pmod("c1", F.coalesce("cuts", F.lit(1))).cast("int").alias("block"), "c1", "c2", "n", F.col("cuts").isNotNull().alias("split"), "s0", "s1")
+    wanted = cut_reps.groupBy(F.col("doc_id").alias("w_id"), F.col("tag").alias("w_tag")).agg(F.collect_list(wanted).alias("w"))  # at most the runs of one text
     placed = texts.join(wanted, texts["doc_id"].eqNullSafe(F.col("w_id")) & (texts["tag"] == F.col("w_tag")))
     placed = placed.select(F.col("text").cast("binary").alias("raw"), F.explode("w").alias("w"))
     cut = F.expr(f"substring(raw, cast(w.s0 as int) + 1, cast(w.s1 - w.s0 as int) + {length})")
-    placed = placed.select("w.anchor", "w.block", "w.content", "w.n", "w.split", cut.alias("raw"))
-    placed = placed.repartition(partitions(spark), "anchor", "block").sortWithinPartitions("anchor", "block")
-    found = keep_table(placed.mapInArrow(_sorted_blocks(length), "anchor long, content long, first array<int>, last array<int>, prints array<binary>"), "suffix-found")
+    placed = placed.select("w.anchor", "w.block", "w.c1", "w.c2", "w.n", "w.split", cut.alias("raw"))
+    placed = placed.repartition(partitions(spark), "anchor", "block").sortWithinPartitions("anchor", "block", "c1", "c2")
+    found = keep_table(placed.mapInArrow(tidy(_sorted_blocks(length)), "anchor long, c1 long, c2 long, first array<int>, last array<int>, prints array<struct<i: int, print: binary>>"), "suffix-found")
+    forget(runs, reps, many)
     release(spark)
-    prints = found.filter(F.size("prints") > 0).select("anchor", "content", F.posexplode("prints").alias("i", "print"))
+    prints = found.filter(F.size("prints") > 0).select(*run, F.explode("prints").alias("p")).select(*run, "p.i", "p.print")
     twice = prints.groupBy("anchor", "print").agg(F.count("*").alias("k")).filter("k > 1").drop("k")
-    across = prints.join(twice, ["anchor", "print"]).select("anchor", "content", F.col("i").alias("x"), F.col("i").alias("y"))
-    local = found.select("anchor", "content", F.explode(F.arrays_zip("first", "last")).alias("z")).select("anchor", "content", F.col("z.first").alias("x"), F.col("z.last").alias("y"))
-    hits = keep_table(local.unionByName(across), "suffix-hits")
-    late = mixed.join(hits, ["anchor", "content"]).select("doc_id", "tag", (F.col("s0") + F.col("x")).alias("a"), (F.col("s0") + F.col("y") + length).alias("b"))
-    whole = met.filter("not mixed").select("doc_id", "tag", F.col("s0").alias("a"), (F.col("s1") + length).alias("b"))
-    return whole.unionByName(late)
+    across = prints.filter("i >= 0").join(twice, ["anchor", "print"]).select(*run, F.col("i").alias("x"), F.col("i").alias("y"))
+    local = found.select(*run, F.explode(F.arrays_zip("first", "last")).alias("z")).select(*run, F.col("z.first").alias("x"), F.col("z.last").alias("y"))
+    hits = keep_table(local.unionByName(across).distinct(), "suffix-hits")
+    return met.join(hits, run).select("doc_id", "tag", (F.col("s0") + F.col("x")).alias("a"), (F.col("s0") + F.col("y") + length).alias("b"))
 
 
 def _cut_texts(batches):
@@ -231,13 +248,13 @@ def _cut_texts(batches):
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("tag"), *arrays], ["doc_id", "tag", "n_bytes", "n_removed", "n_spans", "kept"])
 
 
-def remove_repeats(docs: DataFrame, length: int = 200, block_limit: int = 20_000) -> DataFrame:
+def remove_repeats(docs: DataFrame, length: int = 200, block_limit: int = 1_000) -> DataFrame:
     """(doc_id, tag, n_bytes, n_removed, n_spans, kept binary) of every row."""
     cuts = repeated_stretches(docs, length, block_limit).groupBy(F.col("doc_id").alias("c_id"), F.col("tag").alias("c_tag"))
     cuts = cuts.agg(F.collect_set(F.struct("a", "b")).alias("cuts"))  # at most the runs of one text
     texts = _documents(docs)
     rows = texts.join(cuts, texts["doc_id"].eqNullSafe(F.col("c_id")) & (texts["tag"] == F.col("c_tag")), "left")
-    return rows.select("doc_id", "tag", "text", "cuts").mapInArrow(_cut_texts, "doc_id long, tag int, n_bytes long, n_removed long, n_spans long, kept binary")
+    return rows.select("doc_id", "tag", "text", "cuts").mapInArrow(tidy(_cut_texts), "doc_id long, tag long, n_bytes long, n_removed long, n_spans long, kept binary")
 
 
 @F.pandas_udf(StringType())
@@ -259,16 +276,17 @@ def cut_repeats(docs: DataFrame, length: int = 200) -> DataFrame:
     """``docs`` with the repeated bytes of every text removed; all columns as they were, ``n_chars`` recounted.
 
     A cut inside a character leaves no half of it behind. Where ids repeat, the text's tag tells rows apart."""
-    cuts = repeated_stretches(docs, length).groupBy(F.col("doc_id").alias("_c_id"), F.col("tag").alias("_c_tag"))
-    cuts = cuts.agg(F.collect_set(F.struct("a", "b")).alias("_cuts"))
-    tag = F.hash(F.coalesce("text", F.lit("")))
-    rows = docs.join(cuts, F.col("doc_id").cast("long").eqNullSafe(F.col("_c_id")) & (tag == F.col("_c_tag")), "left")
-    ordered = F.array_sort("_cuts")
-    cut = _without(F.col("text"), F.transform(ordered, lambda c: c["a"]), F.transform(ordered, lambda c: c["b"]))
-    rows = rows.withColumn("text", F.when(F.col("_cuts").isNull(), F.col("text")).otherwise(cut))
-    if "n_chars" in docs.columns:
-        rows = rows.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
-    return rows.select(*docs.columns)
+    cuts = repeated_stretches(docs, length).groupBy(F.col("doc_id").alias("c_id"), F.col("tag").alias("c_tag"))
+    cuts = cuts.agg(F.array_sort(F.collect_set(F.struct("a", "b"))).alias("cuts"))  # at most the runs of one text
+    rows = docs.select(F.struct(*[docs[c] for c in docs.columns]).alias("row"), docs["doc_id"].cast("long").alias("id"), F.xxhash64(F.coalesce(docs["text"], F.lit(""))).alias("tag"))
+    rows = rows.join(cuts, F.col("id").eqNullSafe(F.col("c_id")) & (F.col("tag") == F.col("c_tag")), "left")
+    cut = _without(F.col("row.text"), F.transform("cuts", lambda c: c["a"]), F.transform("cuts", lambda c: c["b"]))
+    text = F.when(F.col("cuts").isNull(), F.col("row.text")).otherwise(cut)
+    rows = rows.select("row", text.alias("left"))
+    own = {c: F.col("row")[c] for c in docs.columns} | {"text": F.col("left")}
+    if "n_chars" in own:
+        own["n_chars"] = F.length("left").cast(docs.schema["n_chars"].dataType)
+    return rows.select(*[c.alias(k) for k, c in own.items()])
 
 
 def op4_suffix_dedup(spark, sf_dir):

@@ -23,14 +23,28 @@ def smaller_than_next(t: np.ndarray) -> np.ndarray:
     return out
 
 
+def _sorted_directly(t: np.ndarray, starts: np.ndarray, depth: int) -> np.ndarray:
+    """``starts`` in the order of their suffixes' first ``depth`` bytes, a shorter suffix before those it begins."""
+    if not len(starts):
+        return starts.astype(np.int64)
+    depth = min(depth, len(t))
+    padded = np.concatenate([t, np.zeros(depth, np.uint8)])
+    # a view of overlapping fixed-width strings; from the back, so that of suffixes equal with their padding the shorter leads
+    views = np.ndarray((len(t),), f"S{depth}", padded, strides=(1,))
+    first, out = t[starts], []
+    for c in np.unique(first):  # bucket by bucket, so few strings are held at once
+        back = starts[first == c][::-1]
+        out.append(back[np.argsort(views[back], kind="stable")])
+    return np.concatenate(out).astype(np.int64)
+
+
 def suffix_array(t: np.ndarray, depth: int) -> np.ndarray:
     """Starts of all suffixes of ``t`` (unsigned bytes) in the order of their first ``depth`` symbols at least."""
     n = len(t)
     if not n:
         return np.zeros(0, np.int64)
     small = smaller_than_next(t)
-    raw = t.tobytes()
-    direct = np.array(sorted(np.flatnonzero(small).tolist(), key=lambda i: raw[i : i + depth]), np.int64)
+    direct = _sorted_directly(t, np.flatnonzero(small), depth)
     first = t[direct]
     bounds = np.searchsorted(first, np.arange(257))
     waiting: list[list[np.ndarray]] = [[] for _ in range(256)]
@@ -70,14 +84,15 @@ def common_prefixes(t: np.ndarray, order: np.ndarray, limit: int) -> np.ndarray:
     if len(order) < 2:
         return out
     wide = np.concatenate([t, np.zeros(limit + 8, np.uint8)])
+    words = np.ndarray((len(wide) - 7,), "<u8", wide, strides=(1,))
     left, right, open_ = order[:-1], order[1:], np.arange(len(order) - 1)
-    words = np.lib.stride_tricks.sliding_window_view(wide, 8)
     at = 0
     while at < limit and len(open_):
-        a, b = words[left[open_] + at], words[right[open_] + at]
-        same = a == b
-        run = np.where(same.all(1), 8, same.argmin(1))
-        out[open_ + 1] += run
-        open_ = open_[run == 8]
+        x = words[left[open_] + at] ^ words[right[open_] + at]
+        ends = x != 0
+        done, y = open_[ends], x[ends]
+        out[done + 1] = at + (np.frexp((y & (~y + np.uint64(1))).astype(np.float64))[1] - 1) // 8
+        open_ = open_[~ends]
         at += 8
+    out[open_ + 1] = at
     return np.minimum(np.minimum(out, limit), np.minimum(len(t) - order, np.concatenate([[0], len(t) - order[:-1]])))
