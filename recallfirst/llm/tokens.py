@@ -23,7 +23,7 @@ WORD_END_STEPS = ["NFC", "Replace", "Lowercase"]
 #: Words of printable ASCII and Latin-1 letters: for these the normaliser is ``lower`` and letters are known.
 _PLAIN = re.compile("[!-~À-ÖØ-öø-ÿ]*")
 _CUT = re.compile("'s|'t|'re|'ve|'m|'ll|'d|[a-zß-öø-ÿ]+|[0-9]|[^a-z0-9ß-öø-ÿ]+")
-CACHE_LIMIT = 400_000
+CACHE_LIMIT = 100_000
 SLICE_BYTES = 8 << 20
 
 
