@@ -10,6 +10,7 @@ import zlib
 import numpy as np
 from recallfirst import _tokenizer_assets
 import pytest
+import sentencepiece
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
@@ -18,7 +19,7 @@ from recallfirst.llm.suffix_sort import common_prefixes, suffix_array
 
 W = re.compile(r"[^\x20\x09-\x0D]+")
 WHITE = " \t\n\x0b\x0c\r"
-CLASH = "doc_id long, text string, n long, kept boolean, keep_id long, gone_id long, gone_chars int, score double, component_id long, text_hash long, sequence_id long, tag int, words int"
+CLASH = "doc_id long, text string, n long, kept boolean, keep_id long, gone_id long, gone_chars int, score double, component_id long, text_hash long, sequence_id long, tag int, words int, _st_words int, _st_text string, _ft_words int, _score double, _c_id long, row int"
 
 
 def texts():
@@ -45,7 +46,7 @@ def rows():
 
 @pytest.fixture(scope="module")
 def docs(spark, rows):
-    return spark.createDataFrame([(*r, 1, True, 2, 3, 4, 0.5, 5, 6, 7, 8, 9) for r in rows], CLASH).repartition(3)
+    return spark.createDataFrame([(*r, 1, True, 2, 3, 4, 0.5, 5, 6, 7, 8, 9, 10, "w", 11, 0.25, 12, 13) for r in rows], CLASH).repartition(3)
 
 
 @pytest.fixture(scope="module")
@@ -117,8 +118,24 @@ def test_one_row_of_each_text_stays_whatever_the_ids(spark):
     assert exact_dedup.keep_first_copies(twice).columns == docs.columns
 
 
+def test_exactly_one_of_repeated_rows_is_kept(spark):
+    data = [(3, "a b"), (3, "a b"), (3, "a b"), (4, "ab"), (None, "q"), (None, "q"), (5, "z"), (5, "z z")]
+    got = exact_dedup.exact_dedup(spark.createDataFrame(data, "doc_id long, text string"), digests=True)
+    rows = sorted(((r["doc_id"], r["keep_id"], r["group_size"], r["kept"], r["text_sha256"]) for r in got.collect()), key=str)
+    want = [(3, 3, 4, True, sha("ab")), *[(3, 3, 4, False, sha("ab"))] * 2, (4, 3, 4, False, sha("ab")), (None, None, 2, True, sha("q")), (None, None, 2, False, sha("q")), (5, 5, 1, True, sha("z")), (5, 5, 1, True, sha("zz"))]
+    assert rows == sorted(want, key=str)
+
+
+def test_length_alone_removes_rows_before_any_hash(spark, docs):
+    """Rows of a length of their own get no full hash."""
+    data = [(i, "x" * (i + 1)) for i in range(50)] + [(100, "y" * 7), (101, "y" * 7)]
+    prints = exact_dedup.fingerprints(spark.createDataFrame(data, "doc_id long, text string"), originals=True)
+    assert {r["doc_id"] for r in prints.filter("sha is not null").collect()} <= {6, 100, 101}
+    assert {100, 101} <= {r["doc_id"] for r in prints.filter("sha is not null").collect()}
+
+
 def test_stats(docs, rows):
-    got = {r["doc_id"]: r for r in textstats.with_stats(docs).collect()}
+    got = {r["row"]["doc_id"]: r for r in textstats.with_stats(docs).collect()}
     for i, t in rows:
         w, windows, covered = W.findall(t or ""), collections.defaultdict(list), set()
         for k in range(len(w) - 2):
@@ -149,11 +166,11 @@ def test_quality_rules_and_classifier_learn_junk(spark):
     docs, labels = labelled_corpus(spark)
     got, rules = quality_rules.quality_rules(docs, labels)
     assert rules
-    wrong = got.filter(F.col("_kept") != (F.col("doc_id") % 4 != 0)).count()
+    wrong = got.filter(F.col("_kept") != (F.col("row.doc_id") % 4 != 0)).count()
     assert wrong <= 12
-    scored = quality_classifier.with_score(docs, quality_classifier.train(docs, labels)).filter(quality_classifier.in_held_out(F.col("doc_id")))
+    scored = quality_classifier.scored(docs, quality_classifier.train(docs, labels)).filter(quality_classifier.in_held_out(F.col("row.doc_id")))
     assert scored.count() > 60
-    assert scored.filter((F.col("_score") >= 0.3) != (F.col("doc_id") % 4 != 0)).count() <= 3
+    assert scored.filter((F.col("score") >= 0.3) != (F.col("row.doc_id") % 4 != 0)).count() <= 3
 
 
 def test_compiled_ensemble_equals_python(spark):
@@ -168,7 +185,7 @@ def test_quality_without_labels_keeps(spark, docs, empty):
     none = spark.createDataFrame([], "doc_id long, quality int, toxic int")
     got, rules = quality_rules.quality_rules(docs, none)
     assert not rules and got.filter("_kept = _base").count() == 0
-    assert {r["_score"] for r in quality_classifier.with_score(docs, quality_classifier.train(docs, none)).collect()} == {0.5}
+    assert {r["score"] for r in quality_classifier.scored(docs, quality_classifier.train(docs, none)).collect()} == {0.5}
 
 
 def test_suffix_array_and_prefixes():
@@ -184,7 +201,7 @@ def test_suffix_array_and_prefixes():
                 assert got[i] == min(60, next((k for k in range(min(len(a), len(b))) if a[k] != b[k]), min(len(a), len(b))))
 
 
-@pytest.mark.parametrize("limit", [20_000, 2])
+@pytest.mark.parametrize("limit", [2_000, 2])
 def test_suffix_dedup(docs, rows, limit):
     count = collections.Counter(b[i : i + 200] for _, t in rows for b in [(t or "").encode()] for i in range(len(b) - 199))
     want = collections.Counter()
@@ -211,18 +228,48 @@ def test_ngram_join(docs, rows, hot, limit, monkeypatch):
     for i, t in rows:
         w = W.findall(lower(t or ""))
         sets.append((i, {tuple(w)} if 0 < len(w) < 5 else {tuple(w[k : k + 5]) for k in range(len(w) - 4)}))
-    low = {i: i for i, _ in sets}
-    for _ in range(len(sets)):
-        for i, a in sets:
-            for j, b in sets:
-                if a and b and 100 * len(a & b) >= 75 * len(a | b):
-                    m = min(x for x in (low[i], low[j]) if x is not None) if not low[i] is low[j] is None else None
-                    low[i] = low[j] = m
+    low = near_components(sets)
     got = ngram_join.near_duplicates(docs, block_limit=limit).collect()
     assert len(got) == len(rows)
-    assert {(r["doc_id"], r["n_shingles"], r["component_id"]) for r in got} == {(i, len(s), low[i]) for i, s in sets}
+    assert collections.Counter((r["doc_id"], r["n_shingles"], r["component_id"]) for r in got) == collections.Counter((i, len(s), m) for (i, s), m in zip(sets, low, strict=True))
     kept = {r["doc_id"] for r in ngram_join.keep_one_of_each(docs).collect()}
-    assert kept >= {i for i, _ in sets if low[i] == i}
+    assert kept == {i for (i, _), m in zip(sets, low, strict=True) if i == m}
+
+
+def near_components(sets):
+    """Least doc_id of every row's component: rows link by similarity or by an equal doc_id."""
+    part = list(range(len(sets)))
+
+    def find(x):
+        while part[x] != x:
+            x = part[x]
+        return x
+
+    for x, (i, a) in enumerate(sets):
+        for y, (j, b) in enumerate(sets[:x]):
+            if a and b and (100 * len(a & b) >= 75 * len(a | b) or i is not None and i == j):
+                part[find(x)] = find(y)
+    ids = collections.defaultdict(list)
+    for x, (i, _) in enumerate(sets):
+        ids[find(x)].append(i)
+    return [min((i for i in ids[find(x)] if i is not None), default=None) for x in range(len(sets))]
+
+
+def test_repeated_and_null_ids_lose_no_link(spark):
+    """Rows (3, A) (5, A) (5, B) (7, near B): all linked through document 5; near texts without ids bridge and are dropped."""
+    rng = random.Random(8)
+    words = lambda n: [f"w{rng.randint(0, 10**6)}" for _ in range(n)]
+    a, b, c = words(60), words(60), words(60)
+
+    def change(w, k):
+        return " ".join([*w[:k], "other", *w[k + 1 :]])
+
+    rows = [(3, " ".join(a)), (5, " ".join(a)), (5, " ".join(b)), (7, change(b, 30)), (None, " ".join(c)), (None, change(c, 20)), (9, ""), (9, ""), (8, None)]
+    d = spark.createDataFrame([*rows, *rows[:4]], "doc_id long, text string").repartition(3)
+    got = collections.Counter((r["doc_id"], r["component_id"]) for r in ngram_join.near_duplicates(d).collect())
+    assert got == collections.Counter({(3, 3): 2, (5, 3): 4, (7, 3): 2, (None, None): 2, (9, 9): 2, (8, 8): 1})
+    kept = collections.Counter(r["doc_id"] for r in ngram_join.keep_one_of_each(d).collect())
+    assert kept == collections.Counter({3: 2, None: 1, 9: 2, 8: 1})
 
 
 def test_large_near_group_is_linked_without_all_pairs(spark):
@@ -271,8 +318,17 @@ def test_token_counts_and_packing(docs, rows):
     ids = [(i, lib.encode(t or "", add_special_tokens=False).ids) for i, t in rows]
     got = collections.Counter((r["doc_id"], r["n_bytes"], r["n_tokens"], r["over_limit"]) for r in token_counts.token_counts(docs, path, 100).collect())
     assert got == collections.Counter((i, len((t or "").encode()), len(x), len(x) > 100) for (i, t), (_, x) in zip(rows, ids, strict=True))
-    for other in ("byte_bpe_50k.json", "piece_bpe_32k.model"):
-        assert token_counts.token_counts(docs, _tokenizer_assets.path(other)).count() == len(rows)
+    rare = token_counts.token_counts(docs, path, 100, most_common=3)
+    assert collections.Counter((r["doc_id"], r["n_bytes"], r["n_tokens"], r["over_limit"]) for r in rare.collect()) == got
+    words = {r["word"]: (r["uses"], r["pieces"]) for r in token_counts.vocabulary(docs, path).collect()}
+    seen = collections.Counter(w for _, t in rows for w in W.findall(t or ""))
+    assert {w: n for w, (n, _) in words.items()} == {w: n for w, n in seen.items() if len(w.encode()) <= 256}
+    assert all(p == len(lib.encode(w, add_special_tokens=False).ids) for w, (_, p) in words.items())
+    sp = sentencepiece.SentencePieceProcessor(model_file=_tokenizer_assets.path("piece_bpe_32k.model"))
+    plain = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    for other, count in (("byte_bpe_50k.json", lambda t: len(plain.encode(t, add_special_tokens=False).ids)), ("piece_bpe_32k.model", lambda t: len(sp.encode(t)))):
+        of = token_counts.token_counts(docs, _tokenizer_assets.path(other)).collect()
+        assert collections.Counter((r["doc_id"], r["n_tokens"]) for r in of) == collections.Counter((i, count(t or "")) for i, t in rows)
     packed = packing.pack(docs, path, capacity=64).collect()
     want = collections.Counter()
     for i, x in ids:
@@ -293,21 +349,38 @@ def test_token_counts_and_packing(docs, rows):
     assert len(by) <= 1.1 * sum(r["length"] for r in packed) / 64 + 1
 
 
-def test_piece_coder_is_best_scored_and_lossless(docs, rows):
+def test_piece_ids_are_the_librarys_and_lossless(docs, rows):
     path = _tokenizer_assets.path("piece_bpe_32k.model")
-    c = pieces.PieceCoder(path)
-    import sentencepiece
-    from tokenizers import models
-
     sp = sentencepiece.SentencePieceProcessor(model_file=path)
-    lib = models.Unigram([(sp.id_to_piece(i), sp.get_score(i) if i > 258 else -1e9) for i in range(sp.get_piece_size())], 0, False)
-    for _, t in rows:
-        if t and len(t) < 2000 and all(x.isascii() or x in "éß" for x in t) and not set(t) & set("\t\r\n\x0b\x0c\x1c"):
-            got = array.array("i", c.encode(t)).tolist()
-            assert got == [x.id for x in lib.tokenize("▁" + t.replace(" ", "▁"))]
+    coder = pieces.PieceCoder(path)
+    rng = random.Random(6)
+    odd = ["a  b", "  lead", "tail ", "x\n\ny", "\n", " ", "a\r\n b", "\t\t", "   ", "\x00", "<s> </s> <0x41> <unk>", "\u2581", "a\u2581b", "日本語 テキスト", "e\u0301"]
+    odd += ["".join(rng.choice("ab cd\nE.,!é😀") for _ in range(rng.randint(1, 60))) for _ in range(400)]
+    for t in odd + [t for _, t in rows if t]:
+        assert array.array("i", coder.encode(t)[0]).tolist() == sp.encode(t), t
     enc = pieces.encode_documents(docs, path)
     assert enc.filter("not lossless").count() == 0
+    assert collections.Counter((r["doc_id"], tuple(r["ids"])) for r in enc.collect()) == collections.Counter((i, tuple(sp.encode(t or ""))) for i, t in rows)
     assert collections.Counter((r["doc_id"], r["text"]) for r in pieces.decode_documents(enc, path).collect()) == collections.Counter((i, t or "") for i, t in rows)
+    digest = pieces.encode_documents(docs, path, digest=True).collect()
+    assert collections.Counter((r["doc_id"], r["ids_crc32"]) for r in digest) == collections.Counter((i, zlib.crc32(array.array("i", sp.encode(t or "")).tobytes())) for i, t in rows)
+    assert not coder.encode("a\u2581b")[1]
+
+
+def test_best_scored_path_equals_a_probability_model():
+    """Without merges the best-scored path wins, as in a model of piece probabilities."""
+    import ahocorasick
+    from tokenizers import models
+
+    rng = random.Random(3)
+    vocab = sorted({"".join(rng.choice("abc") for _ in range(rng.randint(1, 4))) for _ in range(60)} | set("abc"))
+    scored = [(p, i, -1 - rng.random() * len(p)) for i, p in enumerate(vocab)]
+    coder = pieces.PieceCoder.__new__(pieces.PieceCoder)
+    coder.build(scored, {}, 0, ahocorasick, merges=False)
+    lib = models.Unigram([("?", -50.0), *((p, s) for p, _, s in scored)], 0, False)
+    for _ in range(300):
+        t = "".join(rng.choice("abc") for _ in range(rng.randint(1, 40)))
+        assert coder.path(t) == [x.value for x in lib.tokenize(t)]
 
 
 def test_empty_tables(spark, empty):
