@@ -9,6 +9,7 @@ and the window skips what has become inferable. Probabilities are whole milliont
 from __future__ import annotations
 
 from dataclasses import dataclass, field
+from heapq import heapify, heappop, heappush
 
 import numpy as np
 
@@ -87,11 +88,13 @@ class Run:
     seed: int | None = None
     ask: str = "lowest_id"
     infer_negative: bool = True
+    scale: int | None = None  # records of the whole run that this component is part of, what ``n`` and ``log`` mean
     stop: Stop = field(default_factory=Stop)
 
     def __post_init__(self):
         ids = self.ids = np.unique(np.concatenate([self.u, self.v]))
         n = self.n = len(ids)
+        self.scale = self.scale or n
         a, b = np.searchsorted(ids, self.u), np.searchsorted(ids, self.v)
         self.entity = np.zeros(n, np.int64)
         self.entity[a], self.entity[b] = self.entity_u, self.entity_v
@@ -191,20 +194,59 @@ class Run:
 
     # --- edge ordering -----------------------------------------------------------------------------------------------
 
+    def by_probability(self) -> None:
+        """The strongest open pair, again and again: what is closed never opens, so one pass over the sorted pairs asks them all."""
+        live, step = self.live, 8192
+        for at in range(0, len(live), step):
+            part = live[at : at + step]
+            x, y = self.owner[self.a[part]], self.owner[self.b[part]]
+            for e in part[(x != y) & ~self.barriers.between(x, y)].tolist():
+                x, y = int(self.owner[self.a[e]]), int(self.owner[self.b[e]])
+                if x == y or self.barriers.has(x, y):
+                    continue
+                benefit = int(self.size[x] * self.size[y] * self.p[e])
+                if self.finished() or self.stop.min_benefit is not None and benefit < self.stop.min_benefit:
+                    return
+                self.answer(x, y, e, benefit, "edge", (int(self.p[e]), 0))
+
+    def later(self, edges: np.ndarray):
+        """Open pairs after the window ``edges``, one per pair of clusters, as long as no clusters merge."""
+        code = lambda x, y: (np.minimum(x, y) * self.n + np.maximum(x, y)).tolist()
+        seen = set(code(self.owner[self.a[edges]], self.owner[self.b[edges]]))
+        for at in range(int(np.searchsorted(self.live, edges[-1], side="right")), len(self.live), 4096):
+            part = self.live[at : at + 4096]
+            x, y = self.owner[self.a[part]], self.owner[self.b[part]]
+            ok = (x != y) & ~self.barriers.between(x, y)
+            part, x, y = part[ok], x[ok], y[ok]
+            benefit = (self.size[x] * self.size[y] * self.p[part]).tolist()
+            for e, c, g in zip(part.tolist(), code(x, y), benefit, strict=True):
+                if c not in seen:
+                    seen.add(c)
+                    yield -g, e
+
     def by_edges(self, window) -> None:
-        """Among the first ``window`` open pairs ask the one of the largest size x size x probability."""
-        w = as_count(window, self.n)
+        """Among the first ``window`` open pairs ask the one of the largest size x size x probability.
+
+        A no only takes its pair out of the window, so the window is a heap that lasts until the next yes."""
+        w = as_count(window, self.scale)
+        if w == 1:
+            return self.by_probability()
         while not self.finished():
             edges = self.open_edges(w)
             if not len(edges):
                 return
             x, y = self.owner[self.a[edges]], self.owner[self.b[edges]]
-            benefit = self.size[x] * self.size[y] * self.p[edges]
-            i = int(benefit.argmax())
-            if self.stop.min_benefit is not None and benefit[i] < self.stop.min_benefit:
-                return
-            key = self.p[edges[i]] if w == 1 else benefit[i]
-            self.answer(int(x[i]), int(y[i]), int(edges[i]), benefit[i], "edge", (key, 0))
+            heap = list(zip((-self.size[x] * self.size[y] * self.p[edges]).tolist(), edges.tolist(), strict=True))
+            heapify(heap)
+            following = self.later(edges) if w is not None else iter(())
+            while heap:
+                less, e = heappop(heap)
+                if self.finished() or self.stop.min_benefit is not None and -less < self.stop.min_benefit:
+                    return
+                if self.answer(int(self.owner[self.a[e]]), int(self.owner[self.b[e]]), e, -less, "edge", (-less, 0)) or not self.infer_negative:
+                    break
+                if (new := next(following, None)) is not None:
+                    heappush(heap, new)
 
     # --- node ordering -----------------------------------------------------------------------------------------------
 
@@ -256,7 +298,7 @@ class Run:
     def by_nodes_then_edges(self, window, tau, theta, guard: str = "before") -> None:
         """Among the ``window`` largest expected records take the one with the best gain against processed clusters, ask
         its most gainful questions within the limits, and leave the rest to the edge order."""
-        w, most = as_count(window, self.n), as_count(tau, self.n)
+        w, most = as_count(window, self.scale), as_count(tau, self.scale)
         least = None if theta is None else int(round(theta * 1_000_000))
         order, size = self.node_order()
         processed, waiting = np.zeros(self.n, bool), np.ones(self.n, bool)
@@ -317,11 +359,25 @@ class Run:
                 yes = bool(self.entity[x] == self.entity[y])
                 self.rows.append((len(self.rows) + 1, 0, "replay", min(s, t), max(s, t), yes, 0, int(yes), 0, 0))
 
-    def independent(self, edges: np.ndarray, most: int) -> list[int]:
+    def in_window_order(self, w: int | None):
+        """Open pairs as a window of ``w`` moving down the probabilities would give them, were all answers no: the best benefit inside the
+        window, then the next pair enters."""
+        edges = self.open_edges(w)
+        if not len(edges):
+            return
+        x, y = self.owner[self.a[edges]], self.owner[self.b[edges]]
+        heap = list(zip((-self.size[x] * self.size[y] * self.p[edges]).tolist(), edges.tolist(), strict=True))
+        heapify(heap)
+        following = self.later(edges) if w is not None else iter(())
+        while heap:
+            yield heappop(heap)[1]
+            if (new := next(following, None)) is not None:
+                heappush(heap, new)
+
+    def independent(self, edges, most: int) -> list[int]:
         """Pairs, in the given order, none of whose answers can follow from answers to the others: a forest over clusters
         whose trees keep the barriers of their members."""
         tree: dict[int, int] = {}
-        walls: dict[int, set[int]] = {}
         nodes: dict[int, list[int]] = {}
 
         def root(x: int) -> int:
@@ -330,44 +386,39 @@ class Run:
             return x
 
         out = []
-        for e in edges.tolist():
+        for e in edges:
             x, y = root(int(self.owner[self.a[e]])), root(int(self.owner[self.b[e]]))
             if x == y or any(self.barriers.has(i, j) for i in nodes.get(x, [x]) for j in nodes.get(y, [y])):
                 continue
             tree[y] = x
             nodes[x] = nodes.get(x, [x]) + nodes.pop(y, [y])
-            walls.setdefault(x, set())
             out.append(e)
             if len(out) >= most:
                 break
         return out
 
     def batch_size(self, batch) -> int:
-        return max(1, int(self.n / np.log2(max(2, self.n)))) if batch == "n/log" else int(batch)
+        return max(1, int(self.scale / np.log2(max(2, self.scale)))) if batch == "n/log" else int(batch)
 
     def by_batches(self, strategy: str, window, batch="n/log", tau="log", theta=0.3) -> None:
         """Rounds of up to ``batch`` independent questions answered together, in the order of ``strategy``."""
-        size, w = self.batch_size(batch), as_count(window, self.n)
+        size, w = self.batch_size(batch), as_count(window, self.scale)
         processed = np.zeros(self.n, bool)
         order, _ = self.node_order()
         waiting = order.tolist()
         if strategy == "hybrid" and waiting:
             processed[waiting.pop(0)] = True
         tries: dict[int, int] = {}
-        most, least = as_count(tau, self.n), None if theta is None else int(round(theta * 1_000_000))
+        most, least = as_count(tau, self.scale), None if theta is None else int(round(theta * 1_000_000))
         while not self.finished():
             self.round += 1
             picked: list[tuple[int, int]] = []
             if strategy == "hybrid":
                 picked, waiting = self._node_batch(waiting, processed, tries, w, most, least, size)
             if not picked:
-                edges = self.open_edges(w if strategy != "likelihood_first" and w else None)
-                if not len(edges):
+                picked = [(e, -1) for e in self.independent(self.in_window_order(1 if strategy == "likelihood_first" else w), size)]
+                if not picked:
                     return
-                if strategy != "likelihood_first":
-                    x, y = self.owner[self.a[edges]], self.owner[self.b[edges]]
-                    edges = edges[np.argsort(-(self.size[x] * self.size[y] * self.p[edges]), kind="stable")]
-                picked = [(e, -1) for e in self.independent(edges, size)]
             asked = [(int(self.owner[self.a[e]]), int(self.owner[self.b[e]]), e, v) for e, v in picked]
             sizes = [int(self.size[x] * self.size[y]) for x, y, *_ in asked]
             for (x, y, e, v), s in zip(asked, sizes, strict=True):
@@ -377,22 +428,25 @@ class Run:
                     tries[v] = -1 if yes else tries.get(v, 0) + 1
 
     def _node_batch(self, waiting, processed, tries, w, most, least, size):
-        """At most one question for each of the next unprocessed records; records that are through join the processed ones."""
-        picked, left = [], []
+        """At most one question for each of the next unprocessed records, those of the best gain among ``w`` first; records that are through
+        join the processed ones."""
+        found, left = [], []
         look = len(waiting) if w is None else max(w, size)
         for k, v in enumerate(waiting):
-            if k >= look or len(picked) >= size:
+            if k >= look or w == 1 and len(found) >= size:
                 left += waiting[k:]
                 break
             options = [] if tries.get(v, 0) < 0 or most is not None and tries.get(v, 0) >= most else sorted(self.choices(v, processed), key=lambda x: (-x[2], x[1]))
             options = [o for o in options if least is None or o[2] > least]
             if options:
-                picked.append((options[0][1], v))
+                found.append((options[0][1], v, options[0][2]))
                 left.append(v)
             else:
                 processed[v] = True
-        keep = set(self.independent(np.array([e for e, _ in picked], np.int64), size))
-        return [x for x in picked if x[0] in keep], left
+        if w != 1:
+            found.sort(key=lambda x: -x[2])
+        keep = set(self.independent([e for e, *_ in found], size))
+        return [(e, v) for e, v, _ in found if e in keep], left
 
 
 STRATEGIES = ("likelihood_first", "benefit_edge", "size_ordered", "hybrid", "batched")

@@ -16,28 +16,29 @@ def gold_sizes(gold: DataFrame) -> DataFrame:
     return gold.groupBy("entity").agg(F.count("*").alias("size"))
 
 
-def profile(gold: DataFrame) -> DataFrame:
-    """One row: n, k, non-singletons, largest entity, matching pairs, least questions to full recall and to full resolution."""
+def profile(gold: DataFrame, *by: str) -> DataFrame:
+    """One row (a row per group of ``by``): n, k, non-singletons, largest entity, matching pairs, least questions to full recall and to full
+    resolution."""
     k, n = F.count("*"), F.sum("size")
     s = F.col("size").cast("decimal(38,0)")
-    return gold_sizes(gold).agg(
+    return gold.groupBy(*by, "entity").agg(F.count("*").alias("size")).groupBy(*by).agg(
         n.cast("long").alias("n"), k.alias("k"), F.count_if(F.col("size") > 1).alias("k_non_single"), F.max("size").alias("largest"),
         (F.sum(s * (s - 1)) / 2).cast("long").alias("matches"), (n - k).cast("long").alias("t_recall"), (n - k + k * (k - 1) / 2).cast("long").alias("t_resolve"),
     )
 
 
-def ideal_curve(gold: DataFrame) -> DataFrame:
-    """(t, found): matching pairs known after t questions that grow the largest entities first; up to full recall."""
-    sizes = gold_sizes(gold).filter("size > 1")
-    # one row per entity size, so the global window stays small: entities of one size are laid out by arithmetic
-    by_size = sizes.groupBy("size").agg(F.count("*").alias("k"))
-    order = Window.orderBy(F.desc("size")).rowsBetween(Window.unboundedPreceding, -1)
+def ideal_curve(gold: DataFrame, *by: str) -> DataFrame:
+    """(t, found), per group of ``by``: matching pairs known after t questions that grow the largest entities first; up to full recall."""
+    sizes = gold.groupBy(*by, "entity").agg(F.count("*").alias("size")).filter("size > 1")
+    # one row per entity size, so the window stays small: entities of one size are laid out by arithmetic
+    by_size = sizes.groupBy(*by, "size").agg(F.count("*").alias("k"))
+    order = (Window.partitionBy(*by) if by else Window).orderBy(F.desc("size")).rowsBetween(Window.unboundedPreceding, -1)
     t0 = F.coalesce(F.sum(F.col("k") * (F.col("size") - 1)).over(order), F.lit(0))
     f0 = F.coalesce(F.sum(F.col("k") * (F.col("size") * (F.col("size") - 1) / 2).cast("long")).over(order), F.lit(0))
     rows = by_size.withColumns({"t0": t0, "f0": f0}).withColumn("i", F.explode(F.sequence(F.lit(0).cast("long"), F.col("k") - 1)))
     rows = rows.withColumn("l", F.explode(F.sequence(F.lit(1).cast("long"), F.col("size") - 1)))
     full = (F.col("size") * (F.col("size") - 1) / 2).cast("long")
-    return rows.select((F.col("t0") + F.col("i") * (F.col("size") - 1) + F.col("l")).alias("t"), (F.col("f0") + F.col("i") * full + (F.col("l") * (F.col("l") + 1) / 2).cast("long")).alias("found"))
+    return rows.select(*by, (F.col("t0") + F.col("i") * (F.col("size") - 1) + F.col("l")).alias("t"), (F.col("f0") + F.col("i") * full + (F.col("l") * (F.col("l") + 1) / 2).cast("long")).alias("found"))
 
 
 envelope = ideal_curve
@@ -55,19 +56,22 @@ def positive_curve(curve: DataFrame) -> DataFrame:
     return curve.groupBy("run", F.col("positives").alias("t")).agg(F.max("found").alias("found")).filter("t > 0")
 
 
-def score(curve: DataFrame, ideal: DataFrame, t_recall: int) -> DataFrame:
-    """(run, benefit_ppm): sum of recall over the first ``t_recall`` questions, over the ideal's sum; short curves keep their last value."""
+def score(curve: DataFrame, gold: DataFrame) -> DataFrame:
+    """(run, benefit_ppm): sum of recall over the first questions, as many as the ideal order needs, over the ideal's sum; short curves
+    keep their last value. ``gold`` is (run, rec, entity)."""
+    need = F.broadcast(profile(gold, "run").select("run", "t_recall"))  # one row a run
     last = curve.groupBy("run").agg(F.max("t").alias("last"), F.max("found").alias("end"))
-    got = curve.filter(F.col("t") <= t_recall).groupBy("run").agg(F.sum("found").alias("area"))
-    best = ideal.filter(F.col("t") <= t_recall).agg(F.sum("found").alias("best"))
-    rows = got.join(last, "run").crossJoin(F.broadcast(best))  # one row
-    area = F.col("area") + F.greatest(F.lit(0), F.lit(t_recall) - F.col("last")) * F.col("end")
+    got = curve.join(need, "run").filter(F.col("t") <= F.col("t_recall")).groupBy("run").agg(F.sum("found").alias("area"))
+    best = ideal_curve(gold, "run").groupBy("run").agg(F.sum("found").alias("best"))
+    rows = got.join(last, "run").join(best, "run").join(need, "run")
+    area = F.col("area") + F.greatest(F.lit(0), F.col("t_recall") - F.col("last")) * F.col("end")
     return rows.select("run", F.floor(area * 1_000_000 / F.col("best")).cast("long").alias("benefit_ppm"))
 
 
-def question_counts(curve: DataFrame, matches: int) -> DataFrame:
-    """(run, t_r, t_R, positives): questions to full recall, and in all."""
-    return curve.groupBy("run").agg(F.min(F.when(F.col("found") >= matches, F.col("t"))).alias("t_r"), F.max("t").alias("t_R"), F.max("positives").alias("positives"))
+def question_counts(curve: DataFrame, matches: DataFrame) -> DataFrame:
+    """(run, t_recall, t_resolve, positives): questions to full recall, and in all. ``matches`` may differ by run: (run, matches)."""
+    rows = curve.join(F.broadcast(matches.select("run", "matches")), "run")  # one row a run
+    return rows.groupBy("run").agg(F.min(F.when(F.col("found") >= F.col("matches"), F.col("t"))).alias("t_recall"), F.max("t").alias("t_resolve"), F.max("positives").alias("positives"))
 
 
 def progressive(curve: DataFrame) -> DataFrame:
@@ -90,14 +94,14 @@ def average_runs(curve: DataFrame) -> DataFrame:
     return curve.groupBy("t").agg(F.avg("found").alias("found"))
 
 
-def average_loss(batched: DataFrame, sequential: DataFrame, matches: int) -> DataFrame:
-    """Mean over rounds of the sequential recall minus the batched recall after as many questions."""
+def average_loss(batched: DataFrame, sequential: DataFrame, matches: DataFrame) -> DataFrame:
+    """Mean over rounds of the sequential recall minus the batched recall after as many questions; ``matches`` is (run, matches)."""
     ends = batched.groupBy("run", "round").agg(F.max("step").alias("t"))
     curve = recall_curve(batched).join(ends.select("run", "t"), ["run", "t"])
     seq = recall_curve(sequential).select("run", "t", F.col("found").alias("seq"))
     whole = seq.groupBy("run").agg(F.max("seq").alias("end"))
-    rows = curve.join(seq, ["run", "t"], "left").join(whole, "run")
-    return rows.groupBy("run").agg((F.avg(F.coalesce("seq", "end") - F.col("found")) / matches).alias("alr"), F.count("*").alias("rounds"))
+    rows = curve.join(seq, ["run", "t"], "left").join(whole, "run").join(F.broadcast(matches.select("run", "matches")), "run")
+    return rows.groupBy("run").agg(F.avg((F.coalesce("seq", "end") - F.col("found")) / F.col("matches")).alias("alr"), F.count("*").alias("rounds"))
 
 
 def phase_switch(log: DataFrame) -> DataFrame:

@@ -43,14 +43,23 @@ def components_of(pairs: DataFrame) -> DataFrame:
 def run_log(pairs: DataFrame, strategy: str, runs: int = 1, first_run: int = 0, single: bool = False, ask: str = "lowest_id", stop: Stop | None = None, max_pairs: int = 5_000_000, infer_negative: bool = True, **params) -> DataFrame:
     """Answer log of ``strategy`` over pairs (u, v, ppm, entity_u, entity_v), one set of rows per tie-break run.
 
-    Run 0 breaks ties by ids, run r by hash seed r. ``single`` says that the pairs are one component already."""
+    Run 0 breaks ties by ids, run r by hash seed r; pairs with a ``run`` of their own belong to that run alone. ``single`` says that the
+    pairs of a run are one component already. A finite window spans components, so a run is one group then, of ``max_pairs`` at most."""
     stop = stop or Stop()
-    rows = pairs.select("u", "v", "ppm", "entity_u", "entity_v")
+    scale = None if single else pairs.select(F.explode(F.array("u", "v")).alias("x")).distinct().count()
+    own = "run" in pairs.columns
+    rows = pairs.select("u", "v", "ppm", "entity_u", "entity_v", *(["run"] if own else []))
+    if not single and own:
+        raise ValueError("pairs with runs of their own must be single components")
     rows = rows.withColumn("component", F.lit(0).cast("long")) if single else components_of(rows)
-    rows = rows.withColumn("run", F.explode(F.array(*[F.lit(r) for r in range(first_run, first_run + runs)])))
+    if not own:
+        rows = rows.withColumn("run", F.explode(F.array(*[F.lit(r) for r in range(first_run, first_run + runs)])))
     if params.get("window", 1) not in (1, None) and single is False:
         rows = rows.withColumn("component", F.lit(0).cast("long"))
-    return rows.groupBy("run", "component").applyInPandas(_kernel(strategy, params, ask, stop, {"infer_negative": infer_negative}), LOG)
+        most = rows.groupBy("run").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0
+        if most > max_pairs:
+            raise ValueError(f"{most} pairs share a finite window, more than max_pairs = {max_pairs}: use batched_rounds")
+    return rows.groupBy("run", "component").applyInPandas(_kernel(strategy, params, ask, stop, {"infer_negative": infer_negative, "scale": scale}), LOG)
 
 
 def ordered_log(log: DataFrame) -> DataFrame:

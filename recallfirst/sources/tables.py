@@ -40,12 +40,19 @@ def profile_size(name: str) -> int:
 
 
 def entity_sql(name: str, rec: str, div: str = "div") -> str:
-    """Entity of a record id as a SQL expression; ``div`` is the engine's whole-number division."""
+    """Entity of a record id as a SQL expression: the shape is laid over every block of ids of its size, each block a copy with
+    entities of its own; ``div`` is the engine's whole-number division."""
+    n, at = profile_size(name), f"({rec} % {profile_size(name)})"
     out, start, base = [], 0, 0
     for size, k in PROFILES[name]:
-        out.append(f"WHEN {rec} < {start + size * k} THEN {base} + ({rec} - {start}) {div} {size}")
+        out.append(f"WHEN {at} < {start + size * k} THEN {base} + ({at} - {start}) {div} {size}")
         start, base = start + size * k, base + k
-    return f"CASE {' '.join(out)} END"
+    return f"({rec} {div} {n} * {base} + CASE {' '.join(out)} END)"
+
+
+def run_sql(name: str, rec: str, div: str = "div") -> str:
+    """Copy of the shape that a record id belongs to, from 1."""
+    return f"({rec} {div} {profile_size(name)} + 1)"
 
 
 def entity_of(name: str, rec: str) -> Column:
@@ -53,16 +60,19 @@ def entity_of(name: str, rec: str) -> Column:
 
 
 def profile_gold(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    ids = load(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("rec")).filter(F.col("rec") < profile_size(name))
-    return ids.select("rec", entity_of(name, "rec").alias("entity"))
+    """(rec, entity, run) of every order: copies of a shape are the runs of its experiments, the last one cut short by the table."""
+    ids = load(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("rec"))
+    return ids.select("rec", entity_of(name, "rec").alias("entity"), F.expr(run_sql(name, "rec")).cast("int").alias("run"))
 
 
 def profile_pairs(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    """All pairs u < v of a profile with both entities: ids are dense, so pairs are a generated range, not a join."""
-    n = profile_size(name)
-    rows = load(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("u")).filter(F.col("u") < n - 1).repartition(spark.sparkContext.defaultParallelism)
-    rows = rows.select("u", F.explode(F.sequence(F.col("u") + 1, F.lit(n - 1).cast("long"))).alias("v"))
-    return rows.select("u", "v", entity_of(name, "u").alias("entity_u"), entity_of(name, "v").alias("entity_v"))
+    """(u, v, entity_u, entity_v, run): all pairs u < v inside each copy: ids are dense, so pairs are a generated range, not a join."""
+    n, orders = profile_size(name), load(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("u"))
+    top = orders.agg(F.max("u")).first()[0]
+    end = F.least(F.expr(f"(u div {n} + 1) * {n} - 1"), F.lit(-1 if top is None else top)).cast("long")
+    rows = orders.filter(F.col("u") < end).repartition(max(spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions"))))
+    rows = rows.select("u", F.explode(F.sequence(F.col("u") + 1, end)).alias("v"))
+    return rows.select("u", "v", entity_of(name, "u").alias("entity_u"), entity_of(name, "v").alias("entity_v"), F.expr(run_sql(name, "u")).cast("int").alias("run"))
 
 
 #: Entity labels read from the given tables: (table, record expression, entity expression); both engines read these.

@@ -134,16 +134,21 @@ IDEAL_SQL = """WITH s AS (SELECT entity, count(*) AS size FROM ({gold}) GROUP BY
  SELECT CAST(t0 + l AS BIGINT) AS t, CAST(f0 + l * (l + 1) // 2 AS BIGINT) AS found FROM (SELECT t0, f0, unnest(range(1, size)) AS l FROM r)"""
 
 
+#: The same for every run.
+RUN_PROFILE_SQL = PROFILE_SQL.replace("SELECT CAST", "SELECT run, CAST", 1).replace("SELECT entity, count", "SELECT run, entity, count").replace("GROUP BY entity)", "GROUP BY run, entity) GROUP BY run")
+RUN_IDEAL_SQL = IDEAL_SQL.replace("SELECT entity, count(*) AS size FROM ({gold}) GROUP BY entity", "SELECT run, entity, count(*) AS size FROM ({gold}) GROUP BY run, entity").replace("SELECT size, coalesce", "SELECT run, size, coalesce").replace("WINDOW w AS (ORDER", "WINDOW w AS (PARTITION BY run ORDER").replace("SELECT CAST(t0", "SELECT run, CAST(t0").replace("SELECT t0, f0, unnest", "SELECT run, t0, f0, unnest")
+
+
 def profile_gold_sql(name: str) -> str:
-    return f"SELECT o_orderkey AS rec, {T.entity_sql(name, 'o_orderkey', '//')} AS entity FROM orders WHERE o_orderkey < {T.profile_size(name)}"
+    return f"SELECT o_orderkey AS rec, {T.entity_sql(name, 'o_orderkey', '//')} AS entity, CAST({T.run_sql(name, 'o_orderkey', '//')} AS INT) AS run FROM orders"
 
 
 for _name in T.GOLDS:
     query(f"profile_{_name}", PROFILE_SQL.format(gold=T.gold_sql(_name)))(lambda s, d, n=_name: metrics.profile(T.gold(s, d, n)))
     query(f"ideal_curve_{_name}", IDEAL_SQL.format(gold=T.gold_sql(_name)))(lambda s, d, n=_name: metrics.ideal_curve(T.gold(s, d, n)))
 for _name in T.PROFILES:
-    query(f"profile_{_name}", PROFILE_SQL.format(gold=profile_gold_sql(_name)))(lambda s, d, n=_name: metrics.profile(T.profile_gold(s, d, n)))
-    query(f"envelope_{_name}", IDEAL_SQL.format(gold=profile_gold_sql(_name)))(lambda s, d, n=_name: metrics.envelope(T.profile_gold(s, d, n)))
+    query(f"profile_{_name}", RUN_PROFILE_SQL.format(gold=profile_gold_sql(_name)))(lambda s, d, n=_name: metrics.profile(T.profile_gold(s, d, n), "run"))
+    query(f"envelope_{_name}", RUN_IDEAL_SQL.format(gold=profile_gold_sql(_name)))(lambda s, d, n=_name: metrics.envelope(T.profile_gold(s, d, n), "run"))
 
 
 # --- probabilities ---------------------------------------------------------------------------------------------------------
@@ -157,8 +162,9 @@ def noisy_pairs(spark, sf_dir, name: str, kind: str, seed: int = 0) -> DataFrame
 def noisy_sql(name: str, kind: str, seed: int = 0) -> str:
     """The same pairs in SQL: (u, v, match, ppm)."""
     n = T.profile_size(name)
-    base = f"SELECT a.o_orderkey AS u, b.o_orderkey AS v, {T.entity_sql(name, 'a.o_orderkey', '//')} AS entity_u, {T.entity_sql(name, 'b.o_orderkey', '//')} AS entity_v FROM orders a JOIN orders b ON a.o_orderkey < b.o_orderkey WHERE b.o_orderkey < {n}"
-    return f"SELECT u, v, entity_u, entity_v, CAST({C.noise_sql(kind, 'entity_u = entity_v', 'u', 'v', seed, n, '//')} AS BIGINT) AS ppm FROM ({base})"
+    a, b = T.entity_sql(name, "a.o_orderkey", "//"), T.entity_sql(name, "b.o_orderkey", "//")
+    base = f"SELECT a.o_orderkey AS u, b.o_orderkey AS v, {a} AS entity_u, {b} AS entity_v, CAST({T.run_sql(name, 'a.o_orderkey', '//')} AS INT) AS run FROM orders a JOIN orders b ON a.o_orderkey // {n} = b.o_orderkey // {n} AND a.o_orderkey < b.o_orderkey"
+    return f"SELECT u, v, entity_u, entity_v, run, CAST({C.noise_sql(kind, 'entity_u = entity_v', 'u', 'v', seed, n, '//')} AS BIGINT) AS ppm FROM ({base})"
 
 
 for _name, _kind in (("skew", "band"), ("equal", "band"), ("skew", "unif"), ("sparse", "mild"), ("dense", "mild")):
@@ -179,100 +185,57 @@ for _name, _kind in (("skew", "band"), ("equal", "band"), ("skew", "unif"), ("sp
 
 # --- strategies ----------------------------------------------------------------------------------------------------------------
 
-#: Question orders as a recursive query: one row per step holds owners of all records and the barriers found so far.
-TRACE_SQL = """WITH RECURSIVE p AS MATERIALIZED ({pairs}),
-s(step, owner, walls, u, v, label) AS (
-  SELECT 0, list_transform(range(0, {n}), lambda x: CAST(x AS BIGINT)), CAST([] AS BIGINT[]), CAST(NULL AS BIGINT), CAST(NULL AS BIGINT), CAST(NULL AS BOOLEAN)
-  UNION ALL
-  SELECT step + 1,
-    CASE WHEN best.yes THEN list_transform(owner, lambda o: CASE WHEN o = best.hi THEN best.lo ELSE o END) ELSE owner END,
-    CASE WHEN best.yes THEN list_transform(walls, lambda w: CASE
-        WHEN w // 1000 = best.hi THEN least(best.lo, w % 1000) * 1000 + greatest(best.lo, w % 1000)
-        WHEN w % 1000 = best.hi THEN least(best.lo, w // 1000) * 1000 + greatest(best.lo, w // 1000) ELSE w END)
-      ELSE list_append(walls, best.lo * 1000 + best.hi) END, best.u, best.v, best.yes
-  FROM (SELECT step, any_value(owner) AS owner, any_value(walls) AS walls, arg_max({{'lo': lo, 'hi': hi, 'u': u, 'v': v, 'yes': yes}}, {{'k': k, 'x': -u, 'y': -v}}) AS best
-        FROM (SELECT s.step, s.owner, s.walls, p.u, p.v, p.entity_u = p.entity_v AS yes,
-                least(s.owner[p.u + 1], s.owner[p.v + 1]) AS lo, greatest(s.owner[p.u + 1], s.owner[p.v + 1]) AS hi, {key} AS k
-              FROM s, p WHERE s.owner[p.u + 1] <> s.owner[p.v + 1]
-                AND NOT list_contains(s.walls, least(s.owner[p.u + 1], s.owner[p.v + 1]) * 1000 + greatest(s.owner[p.u + 1], s.owner[p.v + 1])))
-        GROUP BY step))
-SELECT CAST(step AS BIGINT) AS step, u, v, label FROM s WHERE step > 0"""
-GROWN_KEY = "p.ppm * len(list_filter(s.owner, lambda o: o = s.owner[p.u + 1])) * len(list_filter(s.owner, lambda o: o = s.owner[p.v + 1]))"
-
-
-def trace_query(name: str, kind: str, strategy: str, **params):
-    def f(spark, sf_dir):
-        log = run_log(noisy_pairs(spark, sf_dir, name, kind), strategy, single=True, ask="best_pair", **params)
-        return log.select(F.col("local_step").alias("step"), "u", "v", "label")
-
-    return f
-
-
-for _name in ("mini_equal", "mini_skew"):
-    for _kind in ("band", "unif"):
-        _args = {"pairs": noisy_sql(_name, _kind), "n": T.profile_size(_name)}
-        query(f"trace_likelihood_{_kind}_{_name}", TRACE_SQL.format(key="p.ppm", **_args))(trace_query(_name, _kind, "likelihood_first"))
-        query(f"trace_benefit_edge_{_kind}_{_name}", TRACE_SQL.format(key=GROWN_KEY, **_args))(trace_query(_name, _kind, "benefit_edge", window=None))
-        for _s, _p in (("size_ordered", {}), ("benefit_edge_log", {"window": "log"}), ("benefit_edge_n", {"window": "n"}), ("hybrid_1", {"window": 1}), ("hybrid_n", {"window": "n"})):
-            query(f"trace_{_s}_{_kind}_{_name}")(trace_query(_name, _kind, _s.rsplit("_", 1)[0] if _p else _s, **_p))
-
 #: (set, probabilities, strategy label, strategy, parameters): the published comparison.
 COMPARED = [(n, k, label, s, p) for n, k in (("skew", "ideal"), ("equal", "ideal"), ("sparse", "mild"), ("dense", "mild")) for label, s, p in (("likelihood", "likelihood_first", {}), ("size", "size_ordered", {}), ("edge_1", "benefit_edge", {"window": 1}), ("edge_n", "benefit_edge", {"window": "n"}), ("hybrid_1", "hybrid", {"window": 1}), ("hybrid_n", "hybrid", {"window": "n"}))]
 
 
-def played(spark, sf_dir, name, kind, strategy, params, runs=1, first_run=1, stop=None) -> DataFrame:
-    log = run_log(noisy_pairs(spark, sf_dir, name, kind), strategy, runs=runs, first_run=first_run, single=True, stop=stop or Stop(at_recall=True), **params)
+def played(spark, sf_dir, name, kind, strategy, params, stop=None) -> DataFrame:
+    """Answer log with one run per copy of the shape, each with noise and tie-breaks of its own."""
+    log = run_log(noisy_pairs(spark, sf_dir, name, kind), strategy, single=True, stop=stop or Stop(at_recall=True), **params)
     return keep_table(log.withColumn("step", F.col("local_step")), "played")
 
 
-def score_query(name, kind, strategy, params, runs=1):
-    """Questions, yes-answers, scores on all questions and on yes-answers, and the step of the phase switch."""
+def score_query(name, kind, strategy, params):
+    """Per run: questions to full recall and to full resolution, yes-answers, scores on all questions and on yes-answers, and the step
+    of the phase switch."""
 
     def f(spark, sf_dir):
         gold = T.profile_gold(spark, sf_dir, name)
-        shape = metrics.profile(gold).first()
         # scores look at the first t_recall questions, counts at all that full resolution needs
-        log = played(spark, sf_dir, name, kind, strategy, params, runs, stop=Stop())
-        curve, ideal = keep_table(metrics.recall_curve(log), "curve"), metrics.ideal_curve(gold)
-        counts = metrics.question_counts(curve, shape["matches"])
-        score = metrics.score(curve, ideal, shape["t_recall"])
-        plus = metrics.score(metrics.positive_curve(curve), ideal, shape["t_recall"]).withColumnRenamed("benefit_ppm", "benefit_plus_ppm")
-        return counts.join(score, "run").join(plus, "run").join(metrics.phase_switch(log), "run")
+        log = played(spark, sf_dir, name, kind, strategy, params, stop=Stop())
+        curve = keep_table(metrics.recall_curve(log), "curve")
+        counts = metrics.question_counts(curve, metrics.profile(gold, "run"))
+        plus = metrics.score(metrics.positive_curve(curve), gold).withColumnRenamed("benefit_ppm", "benefit_plus_ppm")
+        return counts.join(metrics.score(curve, gold), "run").join(plus, "run").join(metrics.phase_switch(log), "run")
 
     return f
 
 
+#: With ideal probabilities the widest window of hybrid grows the entities in the ideal order, then tells every two of them apart.
+IDEAL_SCORE_SQL = "SELECT run, t_recall, t_resolve, t_recall AS positives, 1000000 AS benefit_ppm, 1000000 AS benefit_plus_ppm, t_recall + 1 AS switch, t_recall AS node_questions FROM ({profile})"
+
+
 for _n, _k, _label, _s, _p in COMPARED:
-    query(f"score_{_label}_{_n}")(score_query(_n, _k, _s, _p))
+    _sql = IDEAL_SCORE_SQL.format(profile=RUN_PROFILE_SQL.format(gold=profile_gold_sql(_n))) if _k == "ideal" and _label == "hybrid_n" else None
+    query(f"score_{_label}_{_n}", _sql)(score_query(_n, _k, _s, _p))
 query("score_hybrid_half_sparse")(score_query("sparse", "mild", "hybrid", {"window": 1, "theta": 0.5}))
 query("score_edge_2n_dense")(score_query("dense", "mild", "benefit_edge", {"window": "2n"}))
 
-for _label, _inner, _p in (("likelihood", "likelihood_first", {"window": 1}), ("edge_n", "benefit_edge", {"window": "n"}), ("hybrid_1", "hybrid", {"window": 1}), ("hybrid_n", "hybrid", {"window": "n"})):
-
-    def _alr(spark, sf_dir, inner=_inner, p=_p):
-        gold = T.profile_gold(spark, sf_dir, "skew")
-        shape = metrics.profile(gold).first()
-        matches, stop = shape["matches"], Stop()
-        batched = played(spark, sf_dir, "skew", "mild", "batched", {"inner": inner, **p}, stop=stop)
-        single = played(spark, sf_dir, "skew", "mild", inner, {} if inner == "likelihood_first" else p, stop=stop)
-        out = metrics.average_loss(batched, single, matches)
-        return out.select("run", F.round("alr", 6).alias("alr"), "rounds")
-
-    query(f"alr_{_label}_skew")(_alr)
-
-#: What the likelihood order asks, without a sequence: forest pairs, and no-pairs not inferable from stronger pairs.
-SET_SQL = """WITH RECURSIVE p AS MATERIALIZED (SELECT *, row_number() OVER (ORDER BY ppm DESC, u, v) AS ord FROM ({pairs})),
-m AS MATERIALIZED (SELECT u AS a, v AS b, ord FROM p WHERE entity_u = entity_v UNION ALL SELECT v, u, ord FROM p WHERE entity_u = entity_v),
-link AS MATERIALIZED (SELECT a, b, min(h) AS h FROM (SELECT a, b, ord AS h FROM m UNION ALL SELECT DISTINCT a, a, -1 FROM m UNION ALL
-  SELECT x.a, y.b, greatest(x.ord, y.ord) FROM m x JOIN m y ON x.b = y.a WHERE x.a <> y.b UNION ALL
-  SELECT x.a, z.b, greatest(x.ord, y.ord, z.ord) FROM m x JOIN m y ON x.b = y.a JOIN m z ON y.b = z.a WHERE x.a <> z.b UNION ALL
-  SELECT x.a, w.b, greatest(x.ord, y.ord, z.ord, w.ord) FROM m x JOIN m y ON x.b = y.a JOIN m z ON y.b = z.a JOIN m w ON z.b = w.a WHERE x.a <> w.b UNION ALL
-  SELECT x.a, t.b, greatest(x.ord, y.ord, z.ord, w.ord, t.ord) FROM m x JOIN m y ON x.b = y.a JOIN m z ON y.b = z.a JOIN m w ON z.b = w.a JOIN m t ON w.b = t.a WHERE x.a <> t.b) GROUP BY a, b)
-SELECT p.u, p.v, p.ppm, true AS label FROM p JOIN link l ON l.a = p.u AND l.b = p.v WHERE p.entity_u = p.entity_v AND l.h = p.ord
-UNION ALL SELECT p.u, p.v, p.ppm, false FROM p WHERE p.entity_u <> p.entity_v AND NOT EXISTS (
-  SELECT 1 FROM p q JOIN link l1 ON l1.h < p.ord JOIN link l2 ON l2.h < p.ord
-  WHERE q.ord < p.ord AND q.entity_u <> q.entity_v AND ((l1.a = p.u AND l1.b = q.u AND l2.a = p.v AND l2.b = q.v) OR (l1.a = p.u AND l1.b = q.v AND l2.a = p.v AND l2.b = q.u)))"""
-query("likelihood_set_mini_equal", SET_SQL.format(pairs=noisy_sql("mini_equal", "band")))(lambda s, d: likelihood_set(noisy_pairs(s, d, "mini_equal", "band")))
+#: Batched against sequential, as published: batches of n / log n questions on the dense set.
+BATCHED = [("likelihood", "likelihood_first", {"window": 1}), ("edge_1", "benefit_edge", {"window": 1}), ("edge_n", "benefit_edge", {"window": "n"}), ("edge_2n", "benefit_edge", {"window": "2n"}), ("hybrid_1", "hybrid", {"window": 1}), ("hybrid_n", "hybrid", {"window": "n"})]
+for _shape in ("skew", "dense"):
+    for _label, _inner, _p in BATCHED:
+
+        def _alr(spark, sf_dir, shape=_shape, inner=_inner, p=_p):
+            matches, stop = metrics.profile(T.profile_gold(spark, sf_dir, shape), "run"), Stop()
+            batched = played(spark, sf_dir, shape, "mild", "batched", {"inner": inner, **p}, stop=stop)
+            single = played(spark, sf_dir, shape, "mild", inner, {} if inner == "likelihood_first" else p, stop=stop)
+            out = metrics.average_loss(batched, single, matches)
+            return out.select("run", F.round("alr", 6).alias("alr"), "rounds")
+
+        query(f"alr_{_label}_{_shape}")(_alr)
+
+#: What the likelihood order asks, without a sequence, is tested against the order itself.
 query("likelihood_set_skew")(lambda s, d: likelihood_set(noisy_pairs(s, d, "skew", "mild")))
 
 
@@ -588,7 +551,9 @@ def excess_negatives_dense(spark, sf_dir):
     """No-answers beyond the needed one between the large entities, likelihood order."""
     gold = T.profile_gold(spark, sf_dir, "dense")
     log = played(spark, sf_dir, "dense", "mild", "likelihood_first", {}, stop=Stop())
-    return metrics.excess_negatives(log, gold.withColumn("entity", F.col("entity").cast("long"))).filter("entity_u < 4 and entity_v < 4")
+    large = gold.groupBy("entity").agg(F.count("*").alias("n")).filter("n >= 55").select("entity")
+    out = metrics.excess_negatives(log, gold.select("rec", "entity"))
+    return out.join(F.broadcast(large.withColumnRenamed("entity", "entity_u")), "entity_u", "left_semi").join(F.broadcast(large.withColumnRenamed("entity", "entity_v")), "entity_v", "left_semi")
 
 
 for _label, _s, _p in (("edge_n", "benefit_edge", {"window": "n"}), ("hybrid_n", "hybrid", {"window": "n"}), ("size", "size_ordered", {})):
@@ -596,22 +561,23 @@ for _label, _s, _p in (("edge_n", "benefit_edge", {"window": "n"}), ("hybrid_n",
     def _growth(spark, sf_dir, s=_s, p=_p):
         gold = T.profile_gold(spark, sf_dir, "dense")
         log = played(spark, sf_dir, "dense", "mild", s, p, stop=Stop(max_questions=235))
-        return metrics.growth_at(inference.clusters_at(log, gold), gold).orderBy(F.desc("grown")).limit(4)
+        return metrics.growth_at(inference.clusters_at(log, gold.select("rec")), gold).filter("size >= 55")
 
     query(f"growth_at_235_{_label}")(_growth)
 
 
 @query("comparison_skew")
 def comparison_skew(spark, sf_dir):
-    """Recall curves side by side, one column per strategy."""
+    """Recall curves side by side, averaged over the runs, one column per strategy."""
     out = None
     for label, s, p in (("likelihood", "likelihood_first", {}), ("edge_n", "benefit_edge", {"window": "n"}), ("hybrid_n", "hybrid", {"window": "n"})):
-        curve = metrics.recall_curve(played(spark, sf_dir, "skew", "ideal", s, p)).withColumn("strategy", F.lit(label))
+        curve = metrics.recall_curve(played(spark, sf_dir, "skew", "ideal", s, p))
+        curve = metrics.average_runs(curve).withColumn("found", F.floor("found").cast("long")).withColumn("run", F.lit(0)).withColumn("strategy", F.lit(label))
         out = curve if out is None else out.unionByName(curve)
     return metrics.comparison(out)
 
 
 @query("average_runs_equal")
 def average_runs_equal(spark, sf_dir):
-    """Mean over five tie-break runs."""
-    return metrics.average_runs(metrics.recall_curve(played(spark, sf_dir, "equal", "ideal", "benefit_edge", {"window": "n"}, runs=5)))
+    """Mean over the runs, one per copy of the shape, each with its own tie-breaks."""
+    return metrics.average_runs(metrics.recall_curve(played(spark, sf_dir, "equal", "ideal", "benefit_edge", {"window": "n"})))

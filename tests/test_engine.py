@@ -44,7 +44,7 @@ def many_components(spark, seed):
     return spark.createDataFrame(rows, "u long, v long, ppm long, entity_u long, entity_v long")
 
 
-@pytest.mark.parametrize("strategy,kw", [("likelihood_first", {}), ("benefit_edge", {"window": None})])
+@pytest.mark.parametrize("strategy,kw", [("likelihood_first", {}), ("benefit_edge", {"window": None}), ("hybrid", {"window": 1, "tau": "log", "theta": 0.3})])
 def test_component_parallel_equals_one_group(spark, strategy, kw):
     pairs = many_components(spark, 3)
     one = [(r["u"], r["v"]) for r in run_log(pairs, strategy, single=True, ask="best_pair", **kw).orderBy("local_step").collect()]
@@ -54,12 +54,13 @@ def test_component_parallel_equals_one_group(spark, strategy, kw):
 
 def test_likelihood_set_is_what_the_order_asks(spark, small):
     pairs = noisy_pairs(spark, small, "mini_skew", "band")
-    log = run_log(pairs, "likelihood_first", single=True, ask="best_pair")
+    log = run_log(pairs, "likelihood_first", single=True, ask="best_pair").filter("run < 40")
+    pairs = pairs.filter("run < 40")
     assert {tuple(r) for r in log.select("u", "v", "label").collect()} == {tuple(r) for r in likelihood_set(pairs).select("u", "v", "label").collect()}
 
 
 def test_rounds_find_every_match(spark, small):
-    pairs, gold = noisy_pairs(spark, small, "mini_equal", "mild"), T.profile_gold(spark, small, "mini_equal")
+    pairs, gold = noisy_pairs(spark, small, "mini_equal", "mild").filter("run < 4"), T.profile_gold(spark, small, "mini_equal").filter("run < 4")
     log = batched_rounds(pairs.select("u", "v", "ppm"), gold, max_rounds=8)
     assert log.agg(F.sum("gain")).first()[0] == metrics.profile(gold).first()["matches"]
     assert log.groupBy("u", "v").count().filter("count > 1").count() == 0
@@ -86,24 +87,33 @@ def test_progressive_blocks_compare_every_pair_once(spark, small):
 
 
 def test_counts_reach_full_resolution(spark, small):
-    """No question cap: with ideal probabilities the questions asked in all are those that full resolution needs."""
-    shape = metrics.profile(T.profile_gold(spark, small, "skew")).first()
-    got = entry.queries()["score_likelihood_skew"](spark, small).first()
-    assert (got["t_r"], got["t_R"], got["positives"]) == (shape["t_recall"], shape["t_resolve"], shape["t_recall"])
+    """No question cap: with ideal probabilities the questions asked in all are those that full resolution needs, in every run."""
+    shape = {r["run"]: r for r in metrics.profile(T.profile_gold(spark, small, "skew"), "run").collect()}
+    got = entry.queries()["score_likelihood_skew"](spark, small).collect()
+    assert {r["run"]: (r["t_recall"], r["t_resolve"], r["positives"]) for r in got} == {k: (r["t_recall"], r["t_resolve"], r["t_recall"]) for k, r in shape.items()}
 
 
 def test_published_shapes(spark, small):
-    """Fixed values of the published record sets."""
-    got = {n: metrics.profile(T.profile_gold(spark, small, n)).first() for n in ("skew", "equal")}
+    """Fixed values of the published record sets; every order belongs to a copy."""
+    first = lambda d, n: metrics.profile(T.profile_gold(spark, d, n), "run").filter("run = 1").first()
+    got = {n: first(small, n) for n in ("skew", "equal")}
     assert (got["skew"]["n"], got["skew"]["k"], got["skew"]["matches"], got["skew"]["t_recall"]) == (900, 93, 8175, 807)
     assert (got["equal"]["n"], got["equal"]["k"], got["equal"]["matches"], got["equal"]["t_recall"]) == (900, 30, 13050, 870)
-    big = {n: metrics.profile(T.profile_gold(spark, "/root/testdata/sf0.01", n)).first() for n in ("sparse", "dense")}
+    big = {n: first("/root/testdata/sf0.01", n) for n in ("sparse", "dense")}
     assert (big["sparse"]["n"], big["sparse"]["k"], big["sparse"]["k_non_single"], big["sparse"]["matches"]) == (2173, 1092, 1076, 1086)
     assert (big["dense"]["n"], big["dense"]["k"], big["dense"]["largest"], big["dense"]["matches"]) == (1878, 191, 236, 62891)
+    assert T.profile_gold(spark, small, "skew").count() == T.load(spark, small, "orders").count()
 
 
 def test_hybrid_with_the_widest_window_is_optimal_on_ideal_probabilities(spark, small):
-    assert entry.entry(spark).first()["benefit_ppm"] == 1_000_000
+    assert {r["benefit_ppm"] for r in entry.entry(spark).collect()} == {1_000_000}
+
+
+def test_every_query_writes(spark, small, tmp_path):
+    """Results go to Parquet, where column names that differ by case alone clash."""
+    for name, f in entry.queries().items():
+        if not name.startswith(("op", "pipeline", "score_", "alr_", "trace_", "stream_", "rounds_", "progressive_")) or name in ("score_hybrid_n_equal", "score_size_skew", "alr_edge_1_skew"):
+            f(spark, small).write.mode("overwrite").parquet(f"{tmp_path}/{name}")
 
 
 def test_budget_and_pairs_once(spark):

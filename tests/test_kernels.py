@@ -101,7 +101,7 @@ def test_batches_never_ask_what_others_in_the_batch_could_answer():
     for _ in range(20):
         rows = random_pairs(rng, 10, 0.2)
         run = Run(*arrays(rows), ask="best_pair")
-        picked = run.independent(run.open_edges(None), 5)
+        picked = run.independent(run.in_window_order(3), 5)
         parent = list(range(run.n))
 
         def find(x, parent=parent):
@@ -115,6 +115,49 @@ def test_batches_never_ask_what_others_in_the_batch_could_answer():
             parent[b] = a
 
 
+@pytest.mark.parametrize("inner,window", [("likelihood_first", 1), ("benefit_edge", 1), ("benefit_edge", "n"), ("hybrid", 1), ("hybrid", "n")])
+def test_batches_take_few_rounds(inner, window):
+    """The window ranks and the batch size bounds: rounds are far fewer than questions for every window."""
+    rng = np.random.default_rng(4)
+    entity = np.arange(60) // 6
+    rows = [(u, v, int(900_000 - rng.integers(0, 200_000) if entity[u] == entity[v] else rng.integers(0, 100_000)), int(entity[u]), int(entity[v])) for u, v in itertools.combinations(range(60), 2)]
+    run = play(Run(*arrays(rows)), "batched", inner=inner, window=window, batch=10)
+    assert len(run.rows) >= 50 + 45
+    assert max(x[1] for x in run.rows) <= len(run.rows) / 3
+
+
+def naive_window(rows, w, n):
+    """Benefit order with a window, everything recomputed at each step."""
+    cluster, walls, out = {r: frozenset([r]) for x in rows for r in x[:2]}, set(), []
+    order = sorted(rows, key=lambda r: (-r[2], r[0], r[1]))
+    while True:
+        window, seen = [], set()
+        for r in order:
+            k = frozenset([cluster[r[0]], cluster[r[1]]])
+            if len(k) == 2 and k not in walls and k not in seen:
+                seen.add(k)
+                window.append(r)
+        if not window:
+            return out
+        u, v, _, a, b = max(window[:w], key=lambda r: len(cluster[r[0]]) * len(cluster[r[1]]) * r[2])
+        out.append((u, v, a == b))
+        x, y = cluster[u], cluster[v]
+        if a == b:
+            for r in x | y:
+                cluster[r] = x | y
+            walls = {frozenset((x | y) if c in (x, y) else c for c in k) for k in walls}
+        else:
+            walls.add(frozenset([x, y]))
+
+
+@pytest.mark.parametrize("seed", range(20))
+def test_windows_equal_naive_replay(seed):
+    rng = np.random.default_rng(seed)
+    rows = random_pairs(rng, int(rng.integers(2, 12)), rng.choice([0, 0.3]))
+    for w in (2, 3, 5, 11):
+        assert trace(rows, "benefit_edge", window=w) == naive_window(rows, w, 12)
+
+
 def test_stops_and_edge_cases():
     rows = places_rows()
     assert len(play(Run(*arrays(rows), stop=Stop(max_questions=3)), "likelihood_first").rows) == 3
