@@ -27,8 +27,8 @@ from .tokens import slices, worker_store
 
 MARK = "▁"
 CHUNKS = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+")
-CACHE_LIMIT = 150_000
-PAIR_LIMIT = 100_000
+CACHE_LIMIT = 400_000
+PAIR_LIMIT = 300_000
 
 
 class PieceCoder:
