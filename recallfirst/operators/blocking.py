@@ -9,6 +9,9 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from recallfirst.plans.ranking import global_rank
+from recallfirst.plans.scratch import keep_table
+
+from .components import connected
 
 
 def token_blocks(records: DataFrame, feats: str = "feats") -> DataFrame:
@@ -77,3 +80,33 @@ def budget_exponent(blocks: DataFrame, matches: DataFrame, n: int, most: int = 4
     each = (F.col("size") * (F.col("size") - 1) / 2).cast("long")
     pairs = sizes.filter((F.col("size") > 1) & (F.col("size") <= need)).agg(F.sum(each)).first()[0] or 0
     return next((c for c in range(most) if budget_of(n, c) >= pairs), most)
+
+
+def similar_pairs(sets: DataFrame, num: int, den: int) -> DataFrame:
+    """Pairs u < v of (rec, feats) whose sets have a Jaccard similarity of num / den at least.
+
+    Sets are ordered by how rare their members are; two similar sets share a member among the first few of each, so only these
+    prefixes meet, and sets that could not reach the share by size alone do not. Callers hand in distinct sets."""
+    members = sets.filter(F.size("feats") > 0).select("rec", F.size("feats").alias("n"), F.explode("feats").alias("x"))
+    seen = members.groupBy("x").agg(F.count("*").alias("freq"))
+    ordered = members.join(seen, "x").groupBy("rec", "n").agg(F.sort_array(F.collect_list(F.struct("freq", "x"))).alias("o"))
+    keep = F.col("n") - F.ceil(F.col("n") * num / den).cast("int") + 1
+    prefix = ordered.select("rec", "n", F.explode(F.slice("o", F.lit(1), keep)).alias("m")).filter("m.freq > 1").select("rec", "n", F.col("m.x").alias("x"))
+    a, b = prefix.select(F.col("rec").alias("u"), F.col("n").alias("nu"), "x"), prefix.select(F.col("rec").alias("v"), F.col("n").alias("nv"), "x")
+    size = (F.least("nu", "nv") * den >= F.greatest("nu", "nv") * num) & (F.col("u") < F.col("v"))
+    met = a.join(b, "x").filter(size).select("u", "v").distinct()
+    fu, fv = sets.select(F.col("rec").alias("u"), F.col("feats").alias("fu")), sets.select(F.col("rec").alias("v"), F.col("feats").alias("fv"))
+    both = F.size(F.array_intersect("fu", "fv"))
+    return met.join(fu, "u").join(fv, "v").filter(both * (den + num) >= (F.size("fu") + F.size("fv")) * num).select("u", "v")
+
+
+def silver(sets: DataFrame, num: int = 1, den: int = 2) -> DataFrame:
+    """(rec, entity): a silver standard, components of sets with a Jaccard similarity of num / den at least; entity is the least record.
+
+    Equal sets are one node, so a group of copies never makes pairs; records with an empty set stand alone."""
+    named = sets.select("rec", F.when(F.size("feats") > 0, F.sha2(F.array_join(F.sort_array("feats"), "\x01"), 256)).otherwise(F.concat(F.lit("r"), F.col("rec"))).alias("name"), "feats")
+    nodes = keep_table(named.groupBy("name").agg(F.min("rec").alias("node")), "silver-nodes")
+    distinct = keep_table(named.join(nodes, "name").filter("rec = node").select("rec", "feats"), "silver-sets")
+    found = connected(similar_pairs(distinct, num, den)).select("node", "component")
+    owner = nodes.join(found, "node", "left").select("name", F.coalesce("component", "node").alias("entity"))
+    return named.join(owner, "name").select("rec", "entity")

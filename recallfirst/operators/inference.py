@@ -9,6 +9,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from recallfirst.plans.ranking import global_rank
+
 from .components import connected
 
 
@@ -118,6 +120,29 @@ def node_benefit(pairs: DataFrame, state: DataFrame, processed: DataFrame) -> Da
     return membership(pairs, state).join(inside, "cluster", "left_semi").join(processed.select("rec"), "rec", "left_anti").groupBy("rec").agg(F.max("gain_ppm").alias("benefit_ppm"))
 
 
+def counted(log: DataFrame) -> DataFrame:
+    """(question, u, v, label): distinct questions in the order first asked, whichever way round; a repeated one costs nothing."""
+    rows = log.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"), "step", "label")
+    rows = rows.groupBy("u", "v").agg(F.min("step").alias("step"), F.min_by("label", "step").alias("label"))
+    return global_rank(rows, [F.col("step"), F.col("u"), F.col("v")], "question").select("question", "u", "v", "label")
+
+
+def is_resolved(pairs: DataFrame, answers: DataFrame, state: DataFrame) -> DataFrame:
+    """One row: pairs whose status still cannot be inferred, and whether none is left."""
+    return infer(pairs, answers, state).agg(F.count_if(F.col("status") == "OPEN").alias("n_open")).withColumn("resolved", F.col("n_open") == 0)
+
+
+def finalise(pairs: DataFrame, answers: DataFrame, state: DataFrame) -> DataFrame:
+    """(u, v, label, asked_or_inferred): what is neither asked nor inferred at the end counts as non-matching."""
+    known = infer(pairs, answers, state)
+    return known.select("u", "v", (F.col("status") == "YES").alias("label"), (F.col("status") != "OPEN").alias("inferred"))
+
+
+def records_subset(pairs: DataFrame, records: DataFrame) -> DataFrame:
+    """Pairs with both ends among ``records``: the subset on which probabilities are defined."""
+    return pairs.join(records.select(F.col("rec").alias("u")), "u", "left_semi").join(records.select(F.col("rec").alias("v")), "v", "left_semi")
+
+
 def from_gold(pairs: DataFrame, gold: DataFrame) -> DataFrame:
     """Pairs with the right answer."""
     a, b = gold.select(F.col("rec").alias("u"), F.col("entity").alias("entity_u")), gold.select(F.col("rec").alias("v"), F.col("entity").alias("entity_v"))

@@ -126,6 +126,16 @@ def quality_at(state: DataFrame, gold: DataFrame) -> DataFrame:
     return rows.select("clusters", "both", "made", "true", ratio("both", "made").alias("precision_ppm"), ratio("both", "true").alias("recall_ppm"), F.floor(2_000_000 * F.col("both") / F.greatest(F.lit(1), F.col("made") + F.col("true"))).cast("long").alias("f1_ppm"))
 
 
+def bcubed_at(state: DataFrame, gold: DataFrame) -> DataFrame:
+    """B-cubed precision and recall of clusters: means over records of the shares that are in whole millionths, rounded down."""
+    cells = state.select("rec", "cluster").join(gold, "rec").groupBy("entity", "cluster").agg(F.count("*").alias("c"))
+    made, true = cells.groupBy("cluster").agg(F.sum("c").alias("made")), cells.groupBy("entity").agg(F.sum("c").alias("true"))
+    share = lambda of: F.col("c") * F.floor(F.col("c") * 1_000_000 / F.col(of))
+    rows = cells.join(made, "cluster").join(true, "entity").agg(F.sum("c").alias("n"), F.sum(share("made")).alias("p"), F.sum(share("true")).alias("r"))
+    mean = lambda c: F.floor(F.col(c) / F.col("n")).cast("long")
+    return rows.select(F.col("n").cast("long").alias("n"), mean("p").alias("precision_ppm"), mean("r").alias("recall_ppm"))
+
+
 def probability_histogram(pairs: DataFrame, bins: int = 10) -> DataFrame:
     """(bin, yes, no): pairs by probability and label."""
     b = F.least(F.floor(F.col("ppm") * bins / 1_000_000), F.lit(bins - 1)).cast("int")
@@ -162,5 +172,12 @@ def naive_ratios(curve: DataFrame, ideal: DataFrame) -> DataFrame:
     return curve.join(ideal.select("t", F.col("found").alias("best")), "t").select("run", "t", F.try_divide(F.col("best"), F.col("found")).alias("ratio"))
 
 
+def ratio_at_recall(curve: DataFrame, ideal: DataFrame) -> DataFrame:
+    """(run, ratio_ppm): found by the ideal over found by the strategy when the ideal reaches full recall; the other rejected ratio.
+    Both are by run."""
+    end = ideal.groupBy("run").agg(F.max("t").alias("t"), F.max("found").alias("best"))
+    return end.join(curve, ["run", "t"]).select("run", F.floor(F.try_divide(F.col("best") * 1_000_000, F.col("found"))).cast("long").alias("ratio_ppm"))
+
+
 def work_counters(log: DataFrame) -> DataFrame:
     return log.groupBy("run").agg(F.count_if("label").alias("contracted"), F.count_if(~F.col("label")).alias("deleted"), F.count("*").alias("questions"))

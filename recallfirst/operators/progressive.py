@@ -6,6 +6,7 @@ from heapq import heappop, heappush
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from recallfirst.functions.columns import pair_hash
 from recallfirst.plans.ranking import global_rank
@@ -20,6 +21,23 @@ def sorted_neighbourhood(records: DataFrame, key: str, max_dist: int) -> DataFra
     return rows.select(F.col("dist").cast("long").alias("dist"), F.col("rank").alias("at"), F.least("x", "y").alias("u"), F.greatest("x", "y").alias("v"))
 
 
+def look_ahead(neighbours: DataFrame) -> DataFrame:
+    """(round, dist, at, u, v, label): a sorted neighbourhood in which a yes at (i, j) has (i, j + 1) asked at once.
+
+    ``neighbours`` is (dist, at, u, v, label), ``at`` the rank i. The partner (i + 1, j) of a yes is nearer and asked before. So the
+    round of a pair follows from the last no of its left end: one window over at most as many rows as distances."""
+    before = Window.partitionBy("at").orderBy("dist").rowsBetween(Window.unboundedPreceding, -1)
+    last_no = F.max(F.when(~F.col("label"), F.col("dist"))).over(before)
+    return neighbours.withColumn("round", F.coalesce(last_no, F.lit(0).cast("long")) + 1).select("round", "dist", "at", "u", "v", "label")
+
+
+def in_given_order(pairs: DataFrame, *order) -> DataFrame:
+    """``pairs`` with probabilities that fall along ``order``, so that the likelihood strategy asks them in that order and leaves out
+    what can be inferred."""
+    ranked = global_rank(pairs, list(order), "_at")
+    return ranked.withColumn("ppm", F.lit(1 << 40) - F.col("_at")).drop("_at")
+
+
 def progressive_blocks(records: DataFrame, gold: DataFrame, key: str, block_size: int, rounds: int | None, per_round: int) -> DataFrame:
     """(round, bu, bv, u, v, label): equal blocks of the key order are compared inside, then block pairs next to the densest in
     yes-answers among all compared so far, ``per_round`` of them a round; without ``rounds``, until every block pair is compared.

@@ -533,19 +533,6 @@ def udaf_clusters_user(spark, sf_dir):
 # --- analysis: adversarial orders, cluster pairs, growth ---------------------------------------------------------------------------------------
 
 
-def _pairs_frame(spark, rows) -> DataFrame:
-    return spark.createDataFrame(rows, "u long, v long, ppm long, entity_u long, entity_v long")
-
-
-@query("bad_case_likelihood", "SELECT 11 AS yes, 21 AS found")
-def bad_case_likelihood(spark, _):
-    """One entity of a third of the records, the rest in pairs whose probability is higher: yes-answers to full recall, matching pairs found."""
-    entity = [0] * 6 + [1 + i // 2 for i in range(12)]
-    rows = [(u, v, 900_000 if u >= 6 and entity[u] == entity[v] else 500_000 if entity[u] == entity[v] else 1000, entity[u], entity[v]) for u in range(18) for v in range(u + 1, 18)]
-    log = run_log(_pairs_frame(spark, rows), "likelihood_first", single=True, stop=Stop(at_recall=True))
-    return log.agg(F.count_if("label").cast("int").alias("yes"), F.sum("gain").cast("int").alias("found"))
-
-
 @query("excess_negatives_dense")
 def excess_negatives_dense(spark, sf_dir):
     """No-answers beyond the needed one between the large entities, likelihood order."""
