@@ -56,6 +56,13 @@ def block_pairs(blocks: DataFrame) -> DataFrame:
     return a.join(b, "key").filter("u < v").filter((least["key"] == F.col("key")) & (least["size"] == F.col("size"))).select("u", "v", F.col("key").alias("block"))
 
 
+def met_pairs(blocks: DataFrame) -> DataFrame:
+    """Distinct pairs u < v of (key, rec) blocks by one aggregation: for records in so many blocks, such as whole documents, that looking
+    for the least common one costs more than shuffling the pairs, whose number the budget bounds."""
+    a, b = blocks.select("key", F.col("rec").alias("u")), blocks.select("key", F.col("rec").alias("v"))
+    return a.join(b, "key").filter("u < v").select("u", "v").distinct()
+
+
 def all_pairs(records: DataFrame, max_pairs: int = 5_000_000) -> DataFrame:
     """Single block, guarded: every pair u < v."""
     n = records.count()

@@ -10,14 +10,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from recallfirst.functions import columns as C
-from recallfirst.kernels.ordering import Stop
 from recallfirst.operators import blocking, calibration, inference, metrics, progressive
 from recallfirst.plans.rounds import batched_rounds
 from recallfirst.plans.scratch import keep_table
 from recallfirst.plans.strategies import ordered_log, run_log
 from recallfirst.sources import tables as T
 
-from .workloads import CONTRACT_SQL, NEAR_SQL, PROBE_SQL, REGISTRY, USER_STATE_SQL, _user_state, names, noisy_pairs, probe_pairs, profile_gold_sql, query, user_answers
+from .workloads import CONTRACT_SQL, NEAR_SQL, PROBE_SQL, REGISTRY, USER_STATE_SQL, _user_state, names, probe_pairs, query, user_answers
 
 # --- state operators -------------------------------------------------------------------------------------------------------------
 
@@ -184,16 +183,6 @@ def bad_case_size_order(spark, sf_dir):
     return curve.join(best, ["run", "t"]).select("run", "t", "found", F.col("best").cast("long").alias("best"))
 
 
-@query("one_cluster_at_a_time", f"SELECT run, entity, count(*) - 1 AS yes, true AS in_one_go FROM ({profile_gold_sql('skew')}) GROUP BY run, entity HAVING count(*) > 1")
-def one_cluster_at_a_time(spark, sf_dir):
-    """With ideal probabilities and an unlimited window, edge benefit finishes an entity before it starts the next. Pairs of
-    probability 0 have no benefit and come after full recall, so they are left out."""
-    log = run_log(noisy_pairs(spark, sf_dir, "skew", "ideal").filter("ppm > 0"), "benefit_edge", single=True, stop=Stop(at_recall=True), window=None)
-    yes = keep_table(metrics.recall_curve(log, "local_step").select("run", "t", "positives"), "growth")
-    rows = log.filter("label").select("run", F.col("local_step").cast("long").alias("t"), F.col("u").alias("rec")).join(yes, ["run", "t"]).join(T.profile_gold(spark, sf_dir, "skew").select("rec", "entity"), "rec")
-    return rows.groupBy("run", "entity").agg(F.count("*").alias("yes"), (F.max("positives") - F.min("positives") + 1 == F.count("*")).alias("in_one_go"))
-
-
 # --- documents: silver labels, token blocks, calibration, the large comparison ---------------------------------------------------------------
 
 WORDS_SQL = "wd AS MATERIALIZED (SELECT doc_id AS rec, list_filter(string_split_regex(lower(coalesce(text, '')), '[^a-z0-9]+'), lambda x: x <> '') AS w FROM documents)"
@@ -235,7 +224,7 @@ def blocks_docs(spark, sf_dir):
 @query("sim_docs", f"WITH {WORDS_SQL}, {DOC_BLOCK_SQL}, {DOC_PAIR_SQL} SELECT u, v, sim_ppm FROM sm")
 def sim_docs(spark, sf_dir):
     """Jaccard similarity of the distinct words of blocked pairs."""
-    pairs = blocking.block_pairs(keep_table(blocks_docs(spark, sf_dir), "doc-blocks"))
+    pairs = blocking.met_pairs(keep_table(blocks_docs(spark, sf_dir), "doc-blocks"))
     sets = doc_words(spark, sf_dir).select("rec", "feats")
     rows = pairs.join(sets.select(F.col("rec").alias("u"), F.col("feats").alias("a")), "u").join(sets.select(F.col("rec").alias("v"), F.col("feats").alias("b")), "v")
     return rows.select("u", "v", C.jaccard_ppm(F.col("a"), F.col("b")).cast("long").alias("sim_ppm"))
