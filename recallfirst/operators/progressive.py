@@ -34,8 +34,8 @@ def look_ahead(neighbours: DataFrame) -> DataFrame:
 def in_given_order(pairs: DataFrame, *order) -> DataFrame:
     """``pairs`` with probabilities that fall along ``order``, so that the likelihood strategy asks them in that order and leaves out
     what can be inferred."""
-    ranked = global_rank(pairs, list(order), "_at")
-    return ranked.withColumn("ppm", F.lit(1 << 40) - F.col("_at")).drop("_at")
+    ranked = global_rank(pairs, list(order), "_place")
+    return ranked.withColumn("ppm", F.lit(1 << 40) - F.col("_place")).drop("_place")
 
 
 def progressive_blocks(records: DataFrame, gold: DataFrame, key: str, block_size: int, rounds: int | None, per_round: int) -> DataFrame:
