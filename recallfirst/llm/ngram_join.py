@@ -450,3 +450,15 @@ def op5_ngram_join(spark, sf_dir):
     from .common import documents
 
     return near_duplicates(documents(spark, sf_dir))
+
+
+#: Sets of shingles, the pairs that share enough of them, and what they reach.
+ORACLE = r"""
+WITH RECURSIVE wd AS (SELECT CAST(doc_id AS BIGINT) AS doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+s AS MATERIALIZED (SELECT doc_id, list_distinct(CASE WHEN len(w) = 0 THEN [] WHEN len(w) < 5 THEN [array_to_string(w, ' ')] ELSE list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i : i + 4], ' ')) END) AS f FROM wd),
+x AS MATERIALIZED (SELECT doc_id, len(f) AS n, unnest(f) AS m FROM s),
+l AS MATERIALIZED (SELECT a.doc_id AS u, b.doc_id AS v FROM x a JOIN x b ON a.m = b.m AND a.doc_id <> b.doc_id GROUP BY a.doc_id, b.doc_id, a.n, b.n HAVING 100 * count(*) >= 75 * (a.n + b.n - count(*))),
+r AS (SELECT doc_id AS a, doc_id AS b FROM s UNION SELECT r.a, l.v FROM r JOIN l ON r.b = l.u),
+c AS (SELECT a, min(b) AS component_id FROM r GROUP BY a)
+SELECT doc_id, CAST(len(f) AS BIGINT) AS n_shingles, component_id FROM s JOIN c ON a = doc_id
+"""

@@ -28,4 +28,9 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_line_dedup": line_dedup.ORACLE, "op2_exact_dedup": exact_dedup.ORACLE}
+    return {
+        "op1_line_dedup": line_dedup.ORACLE,
+        "op2_exact_dedup": exact_dedup.ORACLE,
+        "op4_suffix_dedup": suffix_dedup.ORACLE,
+        "op5_ngram_join": ngram_join.ORACLE,
+    }

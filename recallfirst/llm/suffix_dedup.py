@@ -294,3 +294,19 @@ def op4_suffix_dedup(spark, sf_dir):
 
     rows = remove_repeats(documents(spark, sf_dir))
     return rows.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
+
+
+#: Every window of every text as hexadecimal digits, grouped by its digest.
+ORACLE = """
+WITH d AS MATERIALIZED (SELECT doc_id, hex(encode(coalesce(text, ''))) AS h, octet_length(encode(coalesce(text, ''))) AS n FROM documents),
+k AS MATERIALIZED (SELECT doc_id, i, md5(substr(h, 2 * i + 1, 400)) AS g FROM (SELECT doc_id, h, unnest(range(n - 199)) AS i FROM d)),
+r AS (SELECT doc_id, i FROM k WHERE g IN (SELECT g FROM k GROUP BY g HAVING count(*) > 1)),
+o AS (SELECT doc_id, i, CASE WHEN i > lag(i) OVER (PARTITION BY doc_id ORDER BY i) + 200 THEN 1 ELSE 0 END AS opens FROM r),
+q AS (SELECT doc_id, i, sum(opens) OVER (PARTITION BY doc_id ORDER BY i) AS span FROM o),
+c AS (SELECT doc_id, span, min(i) AS a, max(i) + 200 AS b FROM q GROUP BY doc_id, span),
+p AS (SELECT c.doc_id, h, a, b, coalesce(lag(b) OVER (PARTITION BY c.doc_id ORDER BY a), 0) AS before FROM c JOIN d USING (doc_id)),
+e AS (SELECT doc_id, string_agg(substr(h, 2 * before + 1, 2 * (a - before)), '' ORDER BY a) AS front, max(b) AS upto, sum(b - a) AS removed, count(*) AS spans FROM p GROUP BY doc_id)
+SELECT doc_id, CAST(n AS BIGINT) AS n_bytes, CAST(coalesce(removed, 0) AS BIGINT) AS n_removed, CAST(coalesce(spans, 0) AS BIGINT) AS n_spans,
+       sha256(unhex(CASE WHEN spans IS NULL THEN h ELSE front || substr(h, 2 * upto + 1) END)) AS kept_sha256
+FROM d LEFT JOIN e USING (doc_id)
+"""
