@@ -87,6 +87,20 @@ def vocabulary(docs: DataFrame, path: str) -> DataFrame:
     return uses.mapInArrow(tidy(_pieces(path)), "word string, uses long, pieces long")
 
 
+def most_used(words: DataFrame, most_common: int) -> list:
+    """(word, pieces) of the ``most_common`` most used words. A histogram of uses, of some thousand classes at most, gives the cut,
+    so no more rows than that reach the driver; a sort with a limit would send that many from every partition."""
+    times = F.when(F.col("uses") < 1024, F.col("uses")).otherwise(1014 + F.floor(F.log2("uses")))
+    rows = words.select("word", "pieces", times.alias("times"))
+    held, top = 0, []
+    for times, n in sorted(map(tuple, rows.groupBy("times").count().collect()), reverse=True):
+        if held + n > most_common:
+            top = rows.filter(F.col("times") == times).select("word", "pieces").limit(most_common - held).collect()
+            return top + (rows.filter(F.col("times") > times).select("word", "pieces").collect() if held else [])
+        held += n
+    return rows.select("word", "pieces").collect()
+
+
 def _sums(path: str, common):
     """(row, doc_id, n_bytes, known, others): tokens of broadcast pre-tokens, and the frequencies of all others."""
 
@@ -126,7 +140,7 @@ def token_counts(docs: DataFrame, path: str, limit: int = 2048, most_common: int
         rows = texts.mapInArrow(tidy(_whole(path)), "doc_id long, n_bytes long, n_tokens long")
         return rows.withColumn("over_limit", F.col("n_tokens") > limit)
     words = keep_table(vocabulary(texts, path), "tokens-vocabulary")
-    top = words.orderBy(F.desc("uses"), "word").limit(most_common).select("word", "pieces").collect()  # bounded by the parameter
+    top = most_used(words, most_common)
     common = spark.sparkContext.broadcast(([r[0] for r in top], [r[1] for r in top]))
     texts = texts.withColumn("row", F.monotonically_increasing_id())
     rows = texts.mapInArrow(tidy(_sums(path, common)), "row long, doc_id long, n_bytes long, known long, others array<struct<word: string, uses: long>>")

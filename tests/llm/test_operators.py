@@ -390,3 +390,14 @@ def test_empty_tables(spark, empty):
         ngram_join.keep_one_of_each(empty), sharding.shard(empty), token_counts.token_counts(empty, path), packing.pack(empty, path), pieces.encode_documents(empty, _tokenizer_assets.path("piece_bpe_32k.model")),
     ):
         assert df.count() == 0
+
+
+def test_most_used_words_are_cut_by_their_uses(spark):
+    from recallfirst.llm.token_counts import most_used
+
+    uses = [5000, 3000, 1500, 7, 7, 7, 2, 1]
+    of = {f"w{i}": n for i, n in enumerate(uses)}
+    words = spark.createDataFrame([(w, n, 1) for w, n in of.items()], "word string, uses long, pieces long")
+    for bound in (0, 1, 3, 4, 6, 7, 8, 20):
+        assert sorted((of[r[0]] for r in most_used(words, bound)), reverse=True) == uses[:bound]
+    assert most_used(words.limit(0), 5) == []
