@@ -110,13 +110,13 @@ def _sums(path: str, common):
             for b in slices(big, "text", SLICE):
                 texts, size = _sized(b)
                 words, index, first = distinct_words(texts)
-                dictionary, index = pa.array(words, pa.string()), index.to_numpy().astype(np.int64)
+                dictionary, index = words.cast(pa.string()), index.to_numpy().astype(np.int64)
                 at = pc.index_in(dictionary, value_set=words_held)
                 pieces = np.asarray(pc.fill_null(pieces_held.take(at), -1)) if len(words) else np.zeros(0, np.int64)
                 here = [i for i, n in enumerate(pc.binary_length(dictionary).to_pylist()) if not 0 < n <= LONGEST]
                 if here:
                     pieces = pieces.copy()
-                    pieces[here] = [len(x) >> 2 for x in tokenizer(path).of_words([words[i] for i in here])]
+                    pieces[here] = [len(x) >> 2 for x in tokenizer(path).of_words(dictionary.take(pa.array(here)).to_pylist())]
                 # frequencies per (document, word), then their join by the word's place among the distinct ones
                 owner = np.repeat(np.arange(len(texts)), np.diff(first))
                 code, uses = np.unique(owner * max(1, len(words)) + index, return_counts=True)

@@ -9,12 +9,13 @@ import zlib
 
 import numpy as np
 from recallfirst import _tokenizer_assets
+import pyarrow as pa
 import pytest
 import sentencepiece
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
-from recallfirst.llm import exact_dedup, line_dedup, ngram_join, packing, pieces, quality_classifier, quality_rules, sharding, suffix_dedup, textstats, token_counts
+from recallfirst.llm import exact_dedup, line_dedup, ngram_join, packing, pieces, quality_classifier, quality_rules, sharding, suffix_dedup, textstats, token_counts, tokens
 from recallfirst.llm.suffix_sort import common_prefixes, suffix_array
 
 W = re.compile(r"[^\x20\x09-\x0D]+")
@@ -401,3 +402,18 @@ def test_most_used_words_are_cut_by_their_uses(spark):
     for bound in (0, 1, 3, 4, 6, 7, 8, 20):
         assert sorted((of[r[0]] for r in most_used(words, bound)), reverse=True) == uses[:bound]
     assert most_used(words.limit(0), 5) == []
+
+
+def test_words_are_cut_and_joined_without_a_loop():
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    words = ["", "Word", "word.", "don't", "'s", "'", "a'", "ÀÿÉ,", "x1", "12", "×", "...", "<|endoftext|>", "a<|startoftext|>b", "İstanbul", "e\u0301te", "日本", "naïve?!", "A_b", "Ǆ"]
+    plain, tok = Tokenizer.from_file(path), tokens.WordTokens(path)
+    for _ in range(2):
+        got = tok.of_array(pa.array(words)).to_pylist()
+        assert [list(np.frombuffer(x, np.uint32)) for x in got] == [plain.encode(w, add_special_tokens=False).ids for w in words]
+    assert tok.of_array(pa.array([], pa.string())).to_pylist() == []
+    asked = []
+    tok._pre_token = lambda s: asked.append(s) or b""
+    tok.pre.clear()
+    tok.of_array(pa.array(["Un", "un", "un.", "UN,"]))
+    assert sorted(asked) == [",", ".", "un"]
