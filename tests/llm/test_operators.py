@@ -222,6 +222,33 @@ def test_suffix_dedup(docs, rows, limit):
     assert {(r["doc_id"], r["text"]) for r in cut.collect()} == {(i, next(t for j, t in rows if j == i) if not n else k.decode("utf-8", "ignore")) for (i, _, n, _, k) in want}
 
 
+def test_windows_of_split_anchors_are_told_in_groups():
+    """A passage after 40 different openings: one block tells a sixteenth of its windows as groups, equal windows under equal fingerprints."""
+    rng, passage = random.Random(5), bytes(random.Random(4).choices(range(97, 123), k=400))
+    texts = [bytes(rng.choices(range(97, 123), k=400)) + passage for _ in range(40)]
+    raw = b"".join(texts)
+    ends = np.cumsum([len(t) for t in texts])
+    owner, s0, s1, anchor, at = suffix_dedup.runs_of(np.frombuffer(raw, np.uint8), ends - 800, ends, 200, tokens.worker_store())
+    runs = [(int(a), raw[i : j + 200]) for a, i, j in zip(anchor, s0, s1)]
+    assert suffix_dedup.anchor_places([r for _, r in runs], 200, tokens.worker_store()) == (at - s0).tolist()
+    alike = collections.Counter(a for a, _ in runs)
+    runs = [(a, int(i) % 2, i, 0, 1, True, r) for i, (a, r) in enumerate(runs) if alike[a] == 40]
+    cores, windows = collections.defaultdict(set), collections.defaultdict(set)
+    for block in (0, 1):
+        batch = pa.RecordBatch.from_pylist([dict(zip(("anchor", "block", "c1", "c2", "n", "split", "raw"), r)) for r in sorted(runs) if r[1] == block])
+        for b in suffix_dedup._sorted_blocks(200)(iter([batch])):
+            for r in b.to_pylist():
+                assert r["block"] == block
+                assert len(r["prints"]) * 16 <= sum(len(p["windows"]) for p in r["prints"]) + 32 * 16
+                for p in r["prints"]:
+                    cores[r["anchor"], p["core"]].add(block)
+                    for w in p["windows"]:
+                        windows[r["anchor"], w["print"]].add((block, p["core"]))
+    both = {k: v for k, v in windows.items() if len({b for b, _ in v}) > 1}
+    assert both and all(len({c for _, c in v}) == 1 for v in both.values())
+    assert all(len(cores[k[0], next(iter(v))[1]]) > 1 for k, v in both.items())
+
+
 @pytest.mark.parametrize("hot,limit", [(20, 1500), (0, 3)])
 def test_ngram_join(docs, rows, hot, limit, monkeypatch):
     monkeypatch.setattr(ngram_join, "HOT_CLASS", hot)
