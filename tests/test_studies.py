@@ -2,10 +2,13 @@
 
 import random
 
+import duckdb
+import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 from recallfirst.operators import blocking, inference
+from recallfirst.studies import REGISTRY
 
 
 def test_similar_pairs_and_silver_equal_brute_force(spark):
@@ -43,3 +46,19 @@ def test_neighbourhood_in_its_order_finds_all_of_sorted_names(spark, small):
 def test_large_comparison_ends_at_the_same_matches(spark, small):
     ends = {k: entry.queries()[f"large_docs_{k}"](spark, small).agg(F.max("found")).first()[0] for k in ("likelihood", "hybrid_log")}
     assert ends["likelihood"] == ends["hybrid_log"] > 0
+
+
+@pytest.mark.parametrize("name", [n for n in REGISTRY if n.startswith("jfk_") and "supplier" in REGISTRY[n][1]])
+def test_places_over_all_suppliers(spark, tmp_path, name):
+    """Two whole copies of the example and four or five records of a third."""
+    for n in (16, 17):
+        d = f"{tmp_path}/{n}"
+        spark.range(n).withColumnRenamed("id", "s_suppkey").coalesce(1).write.parquet(f"{d}/supplier.parquet")
+        f, sql = REGISTRY[name]
+        got = f(spark, d)
+        con = duckdb.connect()
+        con.execute(f"CREATE VIEW supplier AS SELECT * FROM read_parquet('{d}/supplier.parquet/*.parquet')")
+        rel = con.sql(sql)
+        assert rel.columns == got.columns
+        assert sorted(map(tuple, got.collect())) == sorted(rel.fetchall())
+        assert got.count() > 2
