@@ -5,6 +5,7 @@ import collections
 import hashlib
 import random
 import re
+import string
 import zlib
 
 import numpy as np
@@ -222,6 +223,31 @@ def test_suffix_dedup(docs, rows, limit):
     assert {(r["doc_id"], r["text"]) for r in cut.collect()} == {(i, next(t for j, t in rows if j == i) if not n else k.decode("utf-8", "ignore")) for (i, _, n, _, k) in want}
 
 
+def test_runs_that_follow_themselves_are_one_row(spark, monkeypatch):
+    """Periodic passages name one anchor every period; they bring their stretches back in a few rows, and all of it is cut."""
+    rng = random.Random(6)
+    own = lambda n: "".join(rng.choices(string.ascii_lowercase, k=n))
+    texts = [own(150 + i) + "Is onhe. " * 200 + own(300) for i in range(30)] + [own(400) + "eröau " * 150, own(500)]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    made, keep = {}, suffix_dedup.keep_table
+
+    def kept(df, label):
+        made[label] = keep(df, label)
+        return made[label]
+
+    monkeypatch.setattr(suffix_dedup, "keep_table", kept)
+    assert suffix_dedup.repeated_stretches(docs).count() <= 12 * 30
+    assert made["suffix-met"].count() <= 12 * 30 and made["suffix-met"].agg(F.sum("times")).first()[0] > 150 * 30
+    raw = [t.encode() for t in texts]
+    count = collections.Counter(b[k : k + 200] for b in raw for k in range(len(b) - 199))
+    for r in suffix_dedup.remove_repeats(docs).collect():
+        b, gone = raw[r["doc_id"]], np.zeros(len(raw[r["doc_id"]]), bool)
+        for k in range(len(b) - 199):
+            if count[b[k : k + 200]] > 1:
+                gone[k : k + 200] = True
+        assert bytes(r["kept"]) == bytes(np.frombuffer(b, np.uint8)[~gone])
+
+
 def test_windows_of_split_anchors_are_told_in_groups():
     """A passage after 40 different openings: one block tells a sixteenth of its windows as groups, equal windows under equal fingerprints."""
     rng, passage = random.Random(5), bytes(random.Random(4).choices(range(97, 123), k=400))
