@@ -62,3 +62,9 @@ def test_places_over_all_suppliers(spark, tmp_path, name):
         assert rel.columns == got.columns
         assert sorted(map(tuple, got.collect())) == sorted(rel.fetchall())
         assert got.count() > 2
+
+
+def test_bad_case_of_size_order_broadcasts_no_curve(spark, small):
+    """The ideal curve unfolds to as many rows as there are orders, which the planner does not see."""
+    rows = entry.queries()["bad_case_size_order"](spark, small)
+    assert rows.count() > 0 and "BroadcastExchange" not in rows._jdf.queryExecution().executedPlan().toString()
