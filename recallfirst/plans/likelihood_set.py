@@ -15,6 +15,7 @@ from pyspark.sql import functions as F
 from recallfirst.kernels.ordering import Run
 
 ASKED = "u long, v long, ppm long, label boolean"
+FOREST = f"{ASKED}, entity_u long, entity_v long"
 
 
 def _asked(pdf: pd.DataFrame) -> pd.DataFrame:
@@ -24,11 +25,16 @@ def _asked(pdf: pd.DataFrame) -> pd.DataFrame:
     return out.astype({"u": np.int64, "v": np.int64, "ppm": np.int64, "label": bool})
 
 
+def _forest(pdf: pd.DataFrame) -> pd.DataFrame:
+    entity = pdf["entity_u"].iloc[0]
+    return _asked(pdf).assign(entity_u=entity, entity_v=entity)
+
+
 def likelihood_set(pairs: DataFrame) -> DataFrame:
     """(u, v, ppm, label): exactly the pairs the likelihood order asks; its sequence is ppm descending, then u, v."""
     rows = pairs.select("u", "v", "ppm", "entity_u", "entity_v")
-    forest = rows.filter("entity_u = entity_v").groupBy("entity_u").applyInPandas(_asked, ASKED)
-    own = forest.select("u", "v", "ppm").join(rows.select("u", "v", "entity_u", "entity_v"), ["u", "v"])
+    own = rows.filter("entity_u = entity_v").groupBy("entity_u").applyInPandas(_forest, FOREST)  # keeps its entity: all pairs are not met again
+    forest = own.select("u", "v", "ppm", "label")
     no = rows.filter("entity_u <> entity_v").withColumns({"ea": F.least("entity_u", "entity_v"), "eb": F.greatest("entity_u", "entity_v")})
     meet = no.select("ea", "eb").distinct()
     sent = meet.select(F.explode(F.array("ea", "eb")).alias("entity_u"), "ea", "eb").join(own, "entity_u")
