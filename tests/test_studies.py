@@ -68,3 +68,12 @@ def test_bad_case_of_size_order_broadcasts_no_curve(spark, small):
     """The ideal curve unfolds to as many rows as there are orders, which the planner does not see."""
     rows = entry.queries()["bad_case_size_order"](spark, small)
     assert rows.count() > 0 and "BroadcastExchange" not in rows._jdf.queryExecution().executedPlan().toString()
+
+
+def test_counted_pairs_of_parts_are_all_blocked_pairs(spark, small):
+    from recallfirst.workloads import counted_sims, labelled_sims
+
+    for polylog in (False, True):
+        want = labelled_sims(spark, small, polylog).groupBy("sim_ppm", "label").count()
+        got = counted_sims(spark, small, polylog).select("sim_ppm", "label", "n")
+        assert {tuple(r) for r in got.collect()} == {tuple(r) for r in want.collect()}
