@@ -167,3 +167,35 @@ def test_stops_and_edge_cases():
     assert len(trace(same, "likelihood_first")) == 4
     alone = [(u, v, 0, u, v) for u, v in itertools.combinations(range(4), 2)]
     assert len(trace(alone, "size_ordered")) == 6
+
+
+def complete_run(stop=None):
+    from recallfirst.kernels import replays
+
+    entity = np.repeat(np.arange(14), [12, 9, 6, 4, 4, 3, 2, 2, 2, 1, 1, 1, 1, 1])
+    return Run.complete(np.arange(len(entity)), entity, replays.noise("mild", len(entity)), 3, stop)
+
+
+@pytest.mark.parametrize("params", [{"window": 1}, {"window": "n"}, {"window": 3, "theta": 0}, {"window": None, "tau": 2}])
+def test_hybrid_with_its_table_asks_what_it_asks_without(params, monkeypatch):
+    for strategy, more in (("hybrid", {}), ("batched", {"inner": "hybrid"})):
+        run = complete_run()
+        with_table = play(run.again(), strategy, **params, **more).rows
+        with monkeypatch.context() as m:
+            m.setattr(Run, "gains", lambda self, processed: None)
+            assert play(run.again(), strategy, **params, **more).rows == with_table
+
+
+def test_window_looks_at_the_front_of_the_list_alone():
+    run = complete_run(Stop(max_questions=3))
+    run.live = run.live.repeat(50)  # a long list whose rest is never needed
+    play(run, "benefit_edge", window=2)
+    assert len(run.rows) == 3 and run.far < len(run.live) // 2
+
+
+def test_loss_makes_its_pairs_once(monkeypatch):
+    from recallfirst.kernels import replays
+
+    run, made, complete = complete_run(), [], Run.complete
+    monkeypatch.setattr(replays.Run, "complete", lambda *a: made.append(1) or complete(*a))
+    assert replays.loss(run.ids, run.entity, replays.noise("mild", run.n), 3, "benefit_edge", {"window": "n"})[1] > 0 and len(made) == 1
