@@ -77,3 +77,20 @@ def test_counted_pairs_of_parts_are_all_blocked_pairs(spark, small):
         want = labelled_sims(spark, small, polylog).groupBy("sim_ppm", "label").count()
         got = counted_sims(spark, small, polylog).select("sim_ppm", "label", "n")
         assert {tuple(r) for r in got.collect()} == {tuple(r) for r in want.collect()}
+
+
+def test_block_log_equals_the_log_of_its_pairs(spark):
+    from recallfirst.plans.strategies import block_log, run_log
+
+    rng = random.Random(3)
+    recs = [(i, rng.randrange(4) + 10 * (i % 3), i % 3) for i in range(40)] + [(99, 1, None)]
+    rows = spark.createDataFrame(recs, "rec long, entity long, block long")
+    pairs = [(u, v, 900_000, e, f) for u, e, b in recs for v, f, c in recs if u < v and b == c]
+    want = run_log(spark.createDataFrame(pairs, "u long, v long, ppm long, entity_u long, entity_v long"), "likelihood_first")
+    assert sorted(map(tuple, block_log(rows, 900_000).collect())) == sorted(map(tuple, want.collect()))
+
+
+def test_merged_order_takes_every_pair_of_a_large_nation(spark, tmp_path):
+    n = 50_000  # more than 10^9 pairs
+    spark.range(n).selectExpr("id as c_custkey", "cast(7 as int) as c_nationkey").write.parquet(f"{tmp_path}/customer.parquet")
+    assert tuple(entry.queries()["merged_order_nat"](spark, str(tmp_path)).first()) == (0, n - 1, n * (n - 1) // 2)
