@@ -94,3 +94,15 @@ def test_merged_order_takes_every_pair_of_a_large_nation(spark, tmp_path):
     n = 50_000  # more than 10^9 pairs
     spark.range(n).selectExpr("id as c_custkey", "cast(7 as int) as c_nationkey").write.parquet(f"{tmp_path}/customer.parquet")
     assert tuple(entry.queries()["merged_order_nat"](spark, str(tmp_path)).first()) == (0, n - 1, n * (n - 1) // 2)
+
+
+@pytest.mark.parametrize("chunk", [60, 3_000_000])
+def test_block_similarities_equal_brute_force_and_shuffle_no_pair(spark, chunk):
+    rng = random.Random(8)
+    sets = {i: sorted(rng.sample(range(30), rng.randint(1, 12))) for i in range(60)}
+    keys = {i: rng.sample("abcdefgh", rng.randint(0, 2)) for i in sets}
+    want = {(i, j, len(set(sets[i]) & set(sets[j])) * 1_000_000 // len(set(sets[i]) | set(sets[j]))) for i in sets for j in sets if i < j and set(keys[i]) & set(keys[j])}
+    blocks = spark.createDataFrame([(k, i) for i in sets for k in keys[i]], "key string, rec long")
+    got = blocking.block_similarities(blocks, spark.createDataFrame(list(sets.items()), "rec long, feats array<long>"), chunk)
+    assert sorted(map(tuple, got.collect())) == sorted(want)
+    assert "Join" not in got._jdf.queryExecution().executedPlan().toString()
