@@ -199,3 +199,27 @@ def test_loss_makes_its_pairs_once(monkeypatch):
     run, made, complete = complete_run(), [], Run.complete
     monkeypatch.setattr(replays.Run, "complete", lambda *a: made.append(1) or complete(*a))
     assert replays.loss(run.ids, run.entity, replays.noise("mild", run.n), 3, "benefit_edge", {"window": "n"})[1] > 0 and len(made) == 1
+
+
+@pytest.mark.parametrize("strategy,params", [("likelihood_first", {}), ("benefit_edge", {"window": 1}), ("benefit_edge", {"window": "n"}), ("batched", {"inner": "benefit_edge", "window": "n"})])
+def test_no_answers_in_a_row_are_taken_together(strategy, params, monkeypatch):
+    """Only yes-answers are applied one by one; stops between the others end a run where single questions would."""
+    single, answer = [], Run.answer
+    monkeypatch.setattr(Run, "answer", lambda run, *x: single.append(x) or answer(run, *x))
+    rows = random_pairs(np.random.default_rng(3), 60, 0.1)
+    whole = play(Run(*arrays(rows)), strategy, **params).rows
+    assert len(single) == sum(x[5] for x in whole) < len(whole) / 4
+    if strategy != "batched":
+        for most in range(0, len(whole), 29):
+            assert play(Run(*arrays(rows), stop=Stop(max_questions=most)), strategy, **params).rows == whole[:most]
+        yes = [x[0] for x in whole if x[5]]
+        assert play(Run(*arrays(rows), stop=Stop(max_positive=3)), strategy, **params).rows == whole[: yes[2]]
+
+
+def test_pairs_of_complete_runs_come_in_stable_order():
+    from recallfirst.kernels.ordering import every_two, rising
+
+    for n in range(6):
+        assert [x.tolist() for x in every_two(n)] == [x.tolist() for x in np.triu_indices(n, 1)]
+    key = np.random.default_rng(1).integers(0, 50, 3_000)
+    assert (rising(key) == np.argsort(key, kind="stable")).all()
