@@ -223,3 +223,21 @@ def test_pairs_of_complete_runs_come_in_stable_order():
         assert [x.tolist() for x in every_two(n)] == [x.tolist() for x in np.triu_indices(n, 1)]
     key = np.random.default_rng(1).integers(0, 50, 3_000)
     assert (rising(key) == np.argsort(key, kind="stable")).all()
+
+
+def test_a_forest_over_few_clusters_takes_these_alone():
+    """What a batch may ask is the same whether the forest has the whole matrix or the clusters that take part."""
+    from recallfirst.kernels.ordering import Barriers, Forest
+
+    rng = np.random.default_rng(8)
+    barriers, some = Barriers(60), np.sort(rng.choice(60, 12, replace=False))
+    for a, b in itertools.combinations(range(60), 2):
+        if rng.random() < 0.2:
+            barriers.add(a, b)
+    small, whole = Forest(barriers, 60, some), Forest(barriers, 60, np.arange(60))
+    assert small.bits.shape == (12, 12) and whole.bits.shape == (60, 60)
+    for _ in range(200):
+        x, y = rng.choice(some, 2, replace=False).tolist()
+        free = [f.free(f.number[[x]], f.number[[y]])[0] for f in (small, whole)]
+        added = [f.add(int(f.number[x]), int(f.number[y])) for f in (small, whole)]
+        assert free[0] == free[1] == added[0] == added[1]
